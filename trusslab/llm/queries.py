@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trusslab.llm import chat_format, mixture, secret_scan, sharding
+from trusslab.llm import bpe, chat_format, mixture, secret_scan, sharding
 from trusslab.llm.shared import table
 
 
@@ -27,10 +27,14 @@ def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.read_back(chat_format.format_chats(chats.unionByName(probe)))
 
 
+def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.round_trips(table(spark, sf_dir, "documents"))
+
+
 def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = secret_scan.scan(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2("base", 256).alias("base_sha256"), "spans", "n_live", "n_copied")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op3_mixture, op5_chat_format, op9_secret_scan)}
+    return {f.__name__: f for f in (op1_sharding, op3_mixture, op5_chat_format, op7_bpe, op9_secret_scan)}
