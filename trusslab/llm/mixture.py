@@ -51,7 +51,7 @@ def mix(docs: DataFrame, weights: Sequence[int] = WEIGHTS, most_epochs: int = MO
     """
     rows = staged(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size")), "mix-sizes")
     sizes = rows.groupBy("source").agg(F.sum("size").alias("source_size"))
-    digits, n = 1, rows.count()
+    digits, n = 2, rows.count()
     while n > CELL_ROWS * 16**digits:
         digits += 1
     counted = rows.groupBy(*rows.columns).agg(F.count(F.lit(1)).alias("copies")).withColumn("key", random_key(F.col("doc_id"), seed))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trusslab.llm import bpe, chat_format, mixture, secret_scan, sharding
+from trusslab.llm import bpe, chat_format, mixture, secret_scan, sharding, toxicity
 from trusslab.llm.shared import table
 
 
@@ -27,6 +27,13 @@ def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.read_back(chat_format.format_chats(chats.unionByName(probe)))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    chain = toxicity.train(docs, table(spark, sf_dir, "labels"))
+    scored = toxicity.score(docs, chain)
+    return scored.select("doc_id", *[F.col("toxicity")[i].alias(f"p_{name}") for i, name in enumerate(chain.names)], toxicity.is_toxic(F.col("toxicity"), chain).cast("int").alias("toxic"))
+
+
 def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trips(table(spark, sf_dir, "documents"))
 
@@ -37,4 +44,4 @@ def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op3_mixture, op5_chat_format, op7_bpe, op9_secret_scan)}
+    return {f.__name__: f for f in (op1_sharding, op3_mixture, op5_chat_format, op6_toxicity, op7_bpe, op9_secret_scan)}
