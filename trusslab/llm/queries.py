@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trusslab.llm import bpe, chat_format, mixture, secret_scan, sharding, toxicity
+from trusslab.llm import bagminhash, bpe, chat_format, mixture, secret_scan, sharding, toxicity
 from trusslab.llm.shared import table
 
 
@@ -15,6 +15,10 @@ def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"), 24)
 
 
+def op2_bagminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bagminhash.near_classes(table(spark, sf_dir, "documents"))
+
+
 def op3_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixture.mix(table(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
@@ -44,4 +48,4 @@ def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op3_mixture, op5_chat_format, op6_toxicity, op7_bpe, op9_secret_scan)}
+    return {f.__name__: f for f in (op1_sharding, op2_bagminhash, op3_mixture, op5_chat_format, op6_toxicity, op7_bpe, op9_secret_scan)}
