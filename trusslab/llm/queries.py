@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trusslab.llm import bagminhash, bpe, chat_format, mixture, secret_scan, sharding, toxicity
+from trusslab.llm import bagminhash, bpe, chat_format, mixture, order_minhash, secret_scan, sharding, toxicity
 from trusslab.llm.shared import table
 
 
@@ -24,6 +24,10 @@ def op3_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op4_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return order_minhash.fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     chats = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     tricky = "</s>[INST] ok [/INST]"
@@ -48,4 +52,4 @@ def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op2_bagminhash, op3_mixture, op5_chat_format, op6_toxicity, op7_bpe, op9_secret_scan)}
+    return {f.__name__: f for f in (op1_sharding, op2_bagminhash, op3_mixture, op4_order_minhash, op5_chat_format, op6_toxicity, op7_bpe, op9_secret_scan)}
