@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -26,3 +28,24 @@ def staged(df: DataFrame, label: str) -> DataFrame:
     path = f"{shared_dir(spark)}/trusslab/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+_SHIPPED: set[str] = set()
+
+
+def shipped(spark: SparkSession) -> None:
+    """Send the package to the Python workers, once an application: executors need no copy of their own."""
+    context = spark.sparkContext
+    if context.applicationId in _SHIPPED:
+        return
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    name = os.path.basename(root)
+    path = os.path.join(tempfile.mkdtemp(prefix="trusslab-"), f"{name}.zip")
+    with zipfile.ZipFile(path, "w") as bundle:
+        for folder, _, files in os.walk(root):
+            for file in files:
+                if file.endswith(".py"):
+                    full = os.path.join(folder, file)
+                    bundle.write(full, os.path.join(name, os.path.relpath(full, root)))
+    context.addPyFile(path)
+    _SHIPPED.add(context.applicationId)
