@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from trusslab.llm.shared import staged
+from trusslab.llm.shared import shipped, staged
 from trusslab.llm.words import Words, mixed, pieces, windows
 from trusslab.search.groups import components
 
@@ -140,6 +140,7 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, similarity: float = SIMILARI
     equal; null texts count as empty. A doc_id that repeats counts once for each of its texts and gets the least class.
     Empty table: empty result.
     """
+    shipped(docs.sparkSession)
     signed = _signed(docs, k)
     firsts = staged(signed.groupBy("copy").agg(F.min("doc_id").alias("first"), F.max("shingles").alias("shingles"), F.first("keys").alias("keys")), "bag-firsts")
     entries = staged(firsts.select(F.col("first").alias("doc"), "shingles", F.explode("keys").alias("key")).distinct(), "bag-entries")

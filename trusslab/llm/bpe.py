@@ -15,6 +15,8 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from trusslab.llm.shared import shipped
+
 #: Texts are worked on in pieces of about so many characters, so that memory doesn't follow the batch.
 PIECE_CHARS = 2_000_000
 #: Different words a worker keeps between batches.
@@ -217,6 +219,7 @@ def _mapped(docs: DataFrame, path: str | None, text: str, column: str, kind: T.D
     """docs with one more column; work(codec, values) gives an Arrow array for a list of values."""
     if column in docs.columns:
         raise ValueError(f"there is a column {column} already")
+    shipped(docs.sparkSession)
     # a vocabulary file is of a fixed size of a few MB
     shared = docs.sparkSession.sparkContext.broadcast(read_vocabulary(path or default_path()))
 
@@ -254,6 +257,7 @@ def decode(docs: DataFrame, path: str | None = None, ids: str = "ids", decoded:
 
     if decoded in docs.columns:
         raise ValueError(f"there is a column {decoded} already")
+    shipped(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(read_vocabulary(path or default_path()))
     return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(decoded, T.StringType())]))
 

@@ -7,9 +7,9 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from trusslab.plans.staging import staged
+from trusslab.plans.staging import shipped, staged
 
-__all__ = ["WORD", "prefix_within", "prime_at_least", "staged", "table", "utf8_bytes", "word_count"]
+__all__ = ["WORD", "prefix_within", "prime_at_least", "shipped", "staged", "table", "utf8_bytes", "word_count"]
 
 #: A word: a maximal run of characters other than ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"

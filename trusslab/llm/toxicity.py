@@ -13,6 +13,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from trusslab.llm.shared import shipped
+
 TOKEN = re.compile(r"\w+|[^\w\s]+")
 #: Labelled rows that a model is fitted on at most, chosen by a hash of doc_id: the bound of the driver's work.
 SAMPLE_ROWS = 6000
@@ -192,6 +194,7 @@ def fit_chain(words: pa.ListArray, labels: np.ndarray, names: Sequence[str], fol
 
 def train(docs: DataFrame, labels: DataFrame, categories: Sequence[tuple[str, str]] = CATEGORIES, sample_rows: int = SAMPLE_ROWS) -> Chain:
     """A chain fitted on at most sample_rows labelled documents (rows with a null label are left out)."""
+    shipped(docs.sparkSession)
     marks = [F.expr(e).cast("int").alias(name) for name, e in categories]
     chosen = labels.select(F.col("doc_id").alias("__tl_id"), *marks).dropna().orderBy(F.xxhash64("__tl_id"), "__tl_id", *[name for name, _ in categories]).limit(sample_rows)
     words = T.StructType([T.StructField("__tl_id", T.LongType()), *[T.StructField(name, T.IntegerType()) for name, _ in categories], T.StructField("words", T.ArrayType(T.StringType()))])
@@ -217,6 +220,7 @@ def score(docs: DataFrame, chain: Chain, column: str = "toxicity") -> DataFrame:
     """docs with a column array<double>: the probability of each category of the whole text, in the order of the chain. Null or empty text: as a text without words."""
     if column in docs.columns:
         raise ValueError(f"there is a column {column} already")
+    shipped(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(chain)  # words of a bounded sample
 
     def run(batches):
