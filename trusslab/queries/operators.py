@@ -190,13 +190,13 @@ def op_join_interval(spark, sf_dir):
     return graph_ops.within(read_table(spark, sf_dir, "events", ["user_id", "ts"]), "user_id", "ts", 60)
 
 
-@op("WITH v AS (SELECT user_id, ts, max(event_id) AS last_view FROM events WHERE event_type = (SELECT min(event_type) FROM events) GROUP BY 1, 2), o AS (SELECT event_id, user_id, ts FROM events WHERE event_type = (SELECT max(event_type) FROM events)) SELECT o.event_id, v.last_view FROM o ASOF LEFT JOIN v ON o.user_id = v.user_id AND o.ts >= v.ts")
+@op("WITH v AS (SELECT user_id, ts, max(event_id) AS last_view FROM events WHERE event_type = (SELECT min(event_type) FROM events) GROUP BY 1, 2), o AS (SELECT event_id, user_id, ts FROM events WHERE event_type = (SELECT max(event_type) FROM events)) SELECT o.event_id, coalesce(v.last_view, -1) AS last_view FROM o ASOF LEFT JOIN v ON o.user_id = v.user_id AND o.ts >= v.ts")
 def op_join_asof(spark, sf_dir):
     events = read_table(spark, sf_dir, "events", ["event_id", "user_id", "ts", "event_type"])
     ends = events.agg(F.min("event_type").alias("lo"), F.max("event_type").alias("hi")).first()
     left = events.filter(F.col("event_type") == ends["hi"]).select("event_id", "user_id", "ts")
     right = events.filter(F.col("event_type") == ends["lo"]).groupBy("user_id", F.col("ts").alias("seen")).agg(F.max("event_id").alias("last_view"))
-    return graph_ops.asof(left, right, "user_id", "ts", "seen", "last_view").select("event_id", "last_view")
+    return graph_ops.asof(left, right, "user_id", "ts", "seen", "last_view").select("event_id", "last_view").na.fill(-1)
 
 
 def _custs(spark, sf_dir):
@@ -226,10 +226,10 @@ def op_join_left_zero(spark, sf_dir):
 _P5, _P8 = sql.peel("page_nav", 5), sql.peel("page_nav", 8)
 
 
-@op(f"SELECT coalesce(a.src, b.src) AS src, coalesce(a.dst, b.dst) AS dst, CASE WHEN a.src IS NULL THEN 'b' WHEN b.src IS NULL THEN 'a' ELSE 'both' END AS side, a.support AS support_a, b.support AS support_b FROM ({_P5}) a FULL JOIN ({_P8}) b ON a.src = b.src AND a.dst = b.dst")
+@op(f"SELECT coalesce(a.src, b.src) AS src, coalesce(a.dst, b.dst) AS dst, CASE WHEN a.src IS NULL THEN 'b' WHEN b.src IS NULL THEN 'a' ELSE 'both' END AS side, coalesce(a.support, -1) AS support_a, coalesce(b.support, -1) AS support_b FROM ({_P5}) a FULL JOIN ({_P8}) b ON a.src = b.src AND a.dst = b.dst")
 def op_join_full_diff(spark, sf_dir):
     e = _graph(spark, sf_dir, "page_nav")
-    return graph_ops.truss_diff(k_truss(e, 5), k_truss(e, 8))
+    return graph_ops.truss_diff(k_truss(e, 5), k_truss(e, 8)).na.fill(-1)
 
 
 @op("SELECT l_orderkey, count(DISTINCT l_suppkey)::BIGINT AS degree FROM lineitem GROUP BY 1")
@@ -291,9 +291,9 @@ def op_win_rank_support(spark, sf_dir):
     return ranked.select("src", "dst", "support", *[F.col(c).cast("long").alias(c) for c in ("row_number", "rank", "dense_rank", "quarter")])
 
 
-@op(f"WITH r AS ({ROUNDS_SQL}) SELECT round, removed, sum(removed) OVER (ORDER BY round)::BIGINT AS so_far, lag(edges_in) OVER (ORDER BY round) AS edges_before FROM r")
+@op(f"WITH r AS ({ROUNDS_SQL}) SELECT round, removed, sum(removed) OVER (ORDER BY round)::BIGINT AS so_far, coalesce(lag(edges_in) OVER (ORDER BY round), -1) AS edges_before FROM r")
 def op_win_running_removed(spark, sf_dir):
-    return graph_ops.running_removed(rounds_table(spark, sf_dir))
+    return graph_ops.running_removed(rounds_table(spark, sf_dir)).na.fill(-1)
 
 
 @op("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW)::BIGINT AS recent FROM events")
@@ -303,10 +303,10 @@ def op_win_range_frame(spark, sf_dir):
     return read_table(spark, sf_dir, "events", ["event_id", "user_id", "ts"]).withColumn("second", second).select("event_id", F.count(F.lit(1)).over(hour).alias("recent"))
 
 
-@op("SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, first_value(event_id) OVER w AS first FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+@op("SELECT event_id, coalesce(lag(event_id) OVER w, -1) AS before, coalesce(lead(event_id) OVER w, -1) AS after, first_value(event_id) OVER w AS first FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def op_win_lag_gap(spark, sf_dir):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    return read_table(spark, sf_dir, "events", ["event_id", "user_id", "ts"]).select("event_id", F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"), F.first("event_id").over(w).alias("first"))
+    return read_table(spark, sf_dir, "events", ["event_id", "user_id", "ts"]).select("event_id", F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"), F.first("event_id").over(w).alias("first")).na.fill(-1)
 
 
 @op(sql.support("copart", "SELECT src, dst, support FROM s ORDER BY support DESC, src, dst LIMIT 25"))

@@ -41,9 +41,9 @@ def support_blocked(edges: DataFrame, p: int = 4) -> DataFrame:
     e = edges.select("src", "dst", block_of(F.col("src"), p).alias("x"), block_of(F.col("dst"), p).alias("y"))
     triple = F.transform(F.sequence(F.lit(0), F.lit(p - 1)), lambda z: F.array_sort(F.array("x", "y", z)))
     dealt = e.select("src", "dst", "x", "y", F.explode(F.array_distinct(triple)).alias("t")).withColumn("t", (F.col("t")[0] * p + F.col("t")[1]) * p + F.col("t")[2])
-    one = dealt.select("t", F.col("src").alias("a"), F.col("dst").alias("b"), F.col("x").alias("ba"), F.col("y").alias("bb"))
-    two = dealt.select("t", F.col("src").alias("a"), F.col("dst").alias("c"), F.col("y").alias("bc"))
-    three = dealt.select("t", F.col("src").alias("b"), F.col("dst").alias("c"))
+    one = dealt.select("t", F.col("src").alias("a"), F.col("dst").alias("c"), F.col("x").alias("ba"), F.col("y").alias("bc"))
+    two = dealt.select("t", F.col("src").alias("b"), F.col("dst").alias("c"), F.col("x").alias("bb"))
+    three = dealt.select("t", F.col("src").alias("a"), F.col("dst").alias("b"))
     own = F.array_sort(F.array("ba", "bb", "bc"))
-    met = one.join(two, ["t", "a"]).filter("b < c").filter((own[0] * p + own[1]) * p + own[2] == F.col("t")).join(three, ["t", "b", "c"])
+    met = one.join(two, ["t", "c"]).filter("a < b").join(three, ["t", "a", "b"]).filter((own[0] * p + own[1]) * p + own[2] == F.col("t"))
     return with_zeros(edges, three_credits(met.select("a", "b", "c")))
