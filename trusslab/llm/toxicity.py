@@ -17,11 +17,13 @@ from trusslab.llm.shared import shipped
 
 TOKEN = re.compile(r"\w+|[^\w\s]+")
 #: Labelled rows that a model is fitted on at most, chosen by a hash of doc_id: the bound of the driver's work.
-SAMPLE_ROWS = 6000
+SAMPLE_ROWS = 5000
 #: A word is a feature if so many rows of the sample have it.
 LEAST_ROWS = 5
 STEMS = (3, 4, 5, 6, 7)
 MOST_WORDS = 400_000
+#: Lists of words that are taken apart at a time on the driver.
+PART_ROWS = 400
 PENALTY, ROUNDS, FOLDS = 1e-4, 400, 3
 #: Features that a model keeps at most, by their chi-squared statistic in its own training rows.
 SCREENED = 1500
@@ -40,24 +42,33 @@ def features(word: str) -> list[str]:
 
 
 def feature_rows(words: pa.ListArray, least: int) -> tuple[list[str], Rows]:
-    """Names and rows of the features that at least `least` lists of words have. Each different word is taken apart once."""
-    coded = words.flatten().dictionary_encode()
-    lengths = np.diff(words.offsets.to_numpy())
+    """Names and rows of the features that at least `least` lists of words have. Some hundred lists are taken apart at a time."""
     number: dict[str, int] = {}
-    parts = [[number.setdefault(f, len(number)) for f in features(w)] for w in coded.dictionary.to_pylist()]
-    sizes = np.array([len(x) for x in parts], np.int64)
-    flat = np.array([f for x in parts for f in x], np.int64)
-    codes = coded.indices.to_numpy().astype(np.int64)
-    each = sizes[codes]
-    ends = np.cumsum(each)
-    found = flat[np.repeat((np.cumsum(sizes) - sizes)[codes] - ends + each, each) + np.arange(each.sum())]
-    pairs = np.unique(np.repeat(np.repeat(np.arange(len(words)), lengths), each) * max(1, len(number)) + found)
-    owner, found = np.divmod(pairs, max(1, len(number)))
-    kept = np.bincount(found, minlength=len(number)) >= least
-    order = np.cumsum(kept) - 1
-    held = kept[found]
-    starts = np.append(0, np.cumsum(np.bincount(owner[held], minlength=len(words))))
-    return [f for f, k in zip(number, kept, strict=True) if k], Rows(order[found[held]], starts, np.zeros((len(words), 0)))
+    parts, lengths = [], []
+    for low in range(0, len(words), PART_ROWS):
+        part = words.slice(low, PART_ROWS)
+        coded = part.flatten().dictionary_encode()
+        owner = np.repeat(np.arange(len(part)), np.diff(part.offsets.to_numpy()))
+        made = [[number.setdefault(f, len(number)) for f in features(w)] for w in coded.dictionary.to_pylist()]
+        sizes = np.array([len(x) for x in made], np.int64)
+        flat = np.array([f for x in made for f in x], np.int64)
+        codes = coded.indices.to_numpy().astype(np.int64)
+        each = sizes[codes]
+        ends = np.cumsum(each)
+        found = flat[np.repeat((np.cumsum(sizes) - sizes)[codes] - ends + each, each) + np.arange(each.sum())]
+        row, feature = np.divmod(np.unique(np.repeat(owner, each) * max(1, len(number)) + found), max(1, len(number)))
+        parts.append(feature.astype(np.int32))
+        lengths.append(np.bincount(row, minlength=len(part)))
+    seen = np.zeros(len(number), np.int64)
+    for x in parts:
+        seen += np.bincount(x, minlength=len(number))
+    kept = seen >= least
+    order = (np.cumsum(kept) - 1).astype(np.int32)
+    held = [kept[x] for x in parts]
+    owners = [np.repeat(np.arange(len(n)), n)[h] for n, h in zip(lengths, held, strict=True)]
+    counts = np.concatenate([np.zeros(0, np.int64), *[np.bincount(o, minlength=len(n)) for o, n in zip(owners, lengths, strict=True)]])
+    found = np.concatenate([np.zeros(0, np.int32), *[order[x[h]] for x, h in zip(parts, held, strict=True)]])
+    return [f for f, k in zip(number, kept, strict=True) if k], Rows(found, np.append(0, np.cumsum(counts)).astype(np.int64), np.zeros((len(words), 0)))
 
 
 @dataclass
@@ -73,7 +84,7 @@ class Rows:
 
     def take(self, rows: np.ndarray) -> Rows:
         parts = [self.words[self.starts[i] : self.starts[i + 1]] for i in rows]
-        return Rows(np.concatenate([np.zeros(0, np.int64), *parts]), np.append(0, np.cumsum([len(x) for x in parts])).astype(np.int64), self.dense[rows])
+        return Rows(np.concatenate([np.zeros(0, np.int32), *parts]), np.append(0, np.cumsum([len(x) for x in parts])).astype(np.int64), self.dense[rows])
 
     def scores(self, weights: np.ndarray, dense: np.ndarray, bias: float) -> np.ndarray:
         summed = np.append(0.0, np.cumsum(weights[self.words]))
@@ -86,10 +97,9 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
 
 def screen(rows: Rows, labels: np.ndarray, n_words: int, most: int = SCREENED) -> np.ndarray:
     """Numbers of the features that tell the classes apart best."""
-    owner = np.repeat(np.arange(len(rows)), np.diff(rows.starts))
     n, positive = len(rows), labels.sum()
     seen = np.bincount(rows.words, minlength=n_words).astype(float)
-    hit = np.bincount(rows.words, weights=labels[owner], minlength=n_words)
+    hit = np.bincount(rows.words[np.repeat(labels > 0, np.diff(rows.starts))], minlength=n_words)
     expected = seen * positive / n
     spread = expected * (1 - positive / n) * (1 - seen / n)
     return np.sort(np.argsort(-((hit - expected) ** 2) / np.maximum(spread, 1e-9), kind="stable")[:most])
@@ -101,8 +111,8 @@ def fit_linear(rows: Rows, labels: np.ndarray, n_words: int) -> tuple[np.ndarray
     if rate in (0.0, 1.0):
         return np.zeros(n_words), np.zeros(rows.dense.shape[1]), 35.0 if rate else -35.0
     chosen = screen(rows, labels, n_words)
-    place = np.full(n_words, -1)
-    place[chosen] = np.arange(len(chosen))
+    place = np.full(n_words, -1, np.int32)
+    place[chosen] = np.arange(len(chosen), dtype=np.int32)
     moved = place[rows.words]
     kept = moved >= 0
     starts = np.append(0, np.cumsum(kept))[rows.starts]
