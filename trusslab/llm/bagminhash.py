@@ -18,6 +18,10 @@ SHINGLE, SIMILARITY = 5, 0.8
 #: 20 bands of 3: a pair of similarity 0.8 shares no band with probability 1e-6.
 BANDS, ROWS = 20, 3
 STEP = np.uint64(0x9E3779B97F4A7C15)
+#: Texts and shingles of a block: one task verifies two blocks of a cluster against each other.
+BLOCK, BLOCK_SHINGLES = 8192, 4_000_000
+#: Rows of a tile; elements in more than DENSE texts are columns of a dense product, COLUMNS at a time.
+TILE, DENSE, COLUMNS = 1024, 32, 512
 
 
 def multisets(texts: pa.Array, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -106,27 +110,86 @@ def _signed(docs: DataFrame, k: int) -> DataFrame:
     return staged(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, kind), "bags")
 
 
-def _verified(pairs: DataFrame, texts: DataFrame, k: int, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose multisets are similar enough; a's text is read once for all its partners in a row."""
-    kind = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
+class Overlaps:
+    """How many elements texts share, a tile of rows against all at a time.
 
-    def run(batches):
-        for batch in batches:
-            kept, last, bag = [], None, None
-            ids = batch.column("a").to_pylist()
-            for a, b in pieces(batch.column("text_b")):
-                found, counts, bounds = multisets(batch.column("text_b").slice(a, b - a), k)
-                for i in range(a, b):
-                    if ids[i] != last or bag is None:
-                        one = multisets(batch.column("text_a").slice(i, 1), k)
-                        last, bag = ids[i], (one[0], one[1])
-                    low, high = bounds[i - a], bounds[i - a + 1]
-                    kept.append(weighted_jaccard(bag, (found[low:high], counts[low:high])) >= similarity)
-            yield batch.select(["a", "b"]).filter(pa.array(kept, pa.bool_()))
-
-    met = pairs.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
-    met = met.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a")
-    return staged(met.select("a", "b", "text_a", "text_b").mapInArrow(run, kind), "links")
+    Frequent elements go through dense products, rare ones through the lists of their texts.
+    """
+
+    def __init__(self, elements: np.ndarray, owner: np.ndarray, n: int):
+        self.n = n
+        _, element, seen = np.unique(elements, return_inverse=True, return_counts=True)
+        common = seen[element] > DENSE
+        names = np.flatnonzero(seen > DENSE)
+        column = np.full(len(seen), -1, np.int32)
+        column[names] = np.arange(len(names), dtype=np.int32)
+        at, rows = column[element[common]], owner[common]
+        order = np.argsort(at, kind="stable")
+        self.at, self.rows, self.columns = at[order], rows[order], len(names)
+        rare = ~common & (seen[element] > 1)
+        order = np.lexsort((owner[rare], element[rare]))
+        self.element, self.owner = element[rare][order].astype(np.int32), owner[rare][order]
+
+    def tile(self, low: int, high: int) -> np.ndarray:
+        out = np.zeros((high - low, self.n), np.float32)
+        for start in range(0, self.columns, COLUMNS):
+            i, j = np.searchsorted(self.at, [start, start + COLUMNS])
+            dense = np.zeros((self.n, min(COLUMNS, self.columns - start)), np.float32)
+            dense[self.rows[i:j], self.at[i:j] - start] = 1
+            out += dense[low:high] @ dense.T
+        for step in range(1, DENSE):
+            same = np.flatnonzero(self.element[step:] == self.element[:-step])
+            if not len(same):
+                break
+            for a, b in ((self.owner[same], self.owner[same + step]), (self.owner[same + step], self.owner[same])):
+                mine = (a >= low) & (a < high)
+                np.add.at(out, (a[mine] - low, b[mine]), 1)
+        return out
+
+
+def linked(texts: pa.Array, left: np.ndarray, right: np.ndarray, k: int, similarity: float) -> np.ndarray:
+    """For each text the number of the first one that it is linked to, directly or over others, by left-right pairs of enough weighted Jaccard similarity.
+
+    The n-th occurrence of a shingle is an element of its own, so set overlaps are multiset overlaps.
+    """
+    n = len(texts)
+    parts, sizes = [], np.zeros(n, np.float32)
+    for a, b in pieces(texts):
+        found, counts, bounds = multisets(texts.slice(a, b - a), k)
+        owner = np.repeat(np.arange(a, b, dtype=np.int32), np.diff(bounds))
+        nth = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+        parts.append((mixed(np.repeat(found, counts) + nth.astype(np.uint64) * STEP), np.repeat(owner, counts)))
+        sizes[a:b] = np.bincount(owner - a, weights=counts, minlength=b - a)
+    overlaps = Overlaps(np.concatenate([x for x, _ in parts]), np.concatenate([x for _, x in parts]), n)
+    del parts
+    first = np.arange(n)
+    for low in range(0, n, TILE):
+        high = min(low + TILE, n)
+        shared = overlaps.tile(low, high)
+        whole = sizes[low:high, None] + sizes[None, :] - shared
+        link = shared >= (similarity - 1e-6) * whole
+        link &= (left[low:high, None] & right[None, :]) | (right[low:high, None] & left[None, :])
+        link[np.arange(high - low), np.arange(low, high)] = True
+        for i in np.flatnonzero(link.sum(1) > 1):
+            held = np.unique(first[link[i]])
+            if len(held) > 1:
+                first[np.isin(first, held)] = held[0]
+    return first
+
+
+def _links(docs: DataFrame, k: int, similarity: float) -> DataFrame:
+    """docs: cluster, p, q, block, doc_id, text. Links (src, dst) enough to connect what is similar, of each pair of blocks."""
+
+    def work(table: pa.Table) -> pa.Table:
+        table = table.take(pa.array(np.argsort(table["doc_id"].to_numpy(), kind="stable")))
+        block, p, q = (table[c].to_numpy() for c in ("block", "p", "q"))
+        texts = pa.concat_arrays(table["text"].chunks) if table["text"].num_chunks else pa.array([], pa.string())
+        first = linked(texts, block == p, block == q, k, similarity)
+        ids = table["doc_id"].to_numpy()
+        moved = np.flatnonzero(first != np.arange(len(first)))
+        return pa.table([pa.array(ids[first[moved]]), pa.array(ids[moved])], names=["src", "dst"])
+
+    return docs.groupBy("cluster", "p", "q").applyInArrow(work, "src long, dst long")
 
 
 def near_classes(docs: DataFrame, k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
@@ -134,53 +197,28 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, similarity: float = SIMILARI
 
     class_id: the least doc_id of the documents connected by links, a link being a weighted Jaccard similarity of k-word
     shingle multisets of at least `similarity`; copies_of: the least doc_id with the same text. Equal texts are
-    classes of copies first, so only one text of each goes further. In every band bucket each text is verified against the bucket's
-    first, then those still apart against its last, then all pairs of one bucket that are still in different classes
-    and near enough in size. A text of fewer than k words is one shingle; texts without words are alike only if
-    equal; null texts count as empty. A doc_id that repeats counts once for each of its texts and gets the least class.
-    Empty table: empty result.
+    classes of copies first, so only one text of each goes further. Texts that share bands, directly or over others,
+    form a cluster; a cluster is cut into blocks of a bounded number of texts and shingles, and each pair of blocks is verified in full, so
+    no candidate is left out and no pair of texts is ever a row. A text of fewer than k words is one shingle;
+    texts without words are alike only if equal; null texts count as empty. A doc_id that repeats counts once for each of
+    its texts and gets the least class. Empty table: empty result.
     """
     shipped(docs.sparkSession)
     signed = _signed(docs, k)
     firsts = staged(signed.groupBy("copy").agg(F.min("doc_id").alias("first"), F.max("shingles").alias("shingles"), F.first("keys").alias("keys")), "bag-firsts")
-    entries = staged(firsts.select(F.col("first").alias("doc"), "shingles", F.explode("keys").alias("key")).distinct(), "bag-entries")
-    buckets = entries.groupBy("key").agg(F.min("doc").alias("head"), F.max("doc").alias("tail")).filter("head < tail")
-    members = staged(entries.join(buckets, "key"), "bag-members")
-    texts = staged(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(members.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi"), "bag-texts")
-
-    def close(a: str, b: str):
-        return F.least(a, b) >= F.greatest(a, b) * (similarity - 1e-9)
-
-    def classed(links: DataFrame) -> DataFrame:
-        ends = components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")))
-        return staged(ends, "bag-classes")
-
-    sizes = members.select("doc", "shingles").distinct()
-
-    def told(pairs: DataFrame) -> DataFrame:
-        pairs = pairs.distinct().join(sizes.select(F.col("doc").alias("a"), F.col("shingles").alias("na")), "a").join(sizes.select(F.col("doc").alias("b"), F.col("shingles").alias("nb")), "b")
-        return _verified(pairs.filter(close("na", "nb")).select("a", "b"), texts, k, similarity)
-
-    links = told(members.filter("doc > head").select(F.col("head").alias("a"), F.col("doc").alias("b")))
-    classes = classed(links)
-
-    def apart(classes: DataFrame) -> DataFrame:
-        """Members of the buckets that still hold several classes."""
-        held = members.join(classes.select(F.col("vertex").alias("doc"), "group"), "doc", "left").withColumn("group", F.coalesce("group", "doc"))
-        split = held.groupBy("key").agg(F.min("group").alias("g1"), F.max("group").alias("g2")).filter("g1 < g2").select("key")
-        return staged(held.join(split, "key"), "bag-apart")
-
-    rest = apart(classes)
-    tails = rest.filter("doc = tail").select("key", F.col("group").alias("tail_group"))
-    links = staged(links.unionByName(told(rest.join(tails, "key").filter("doc < tail and group <> tail_group").select(F.col("tail").alias("a"), F.col("doc").alias("b")))), "bag-links")
-    rest = apart(classed(links))
-    left, right = (rest.select("key", F.col("doc").alias(n), F.col("group").alias(f"g{n}"), F.col("shingles").alias(f"n{n}"), "head", "tail") for n in ("a", "b"))
-    crossed = left.join(right.drop("head", "tail"), "key").filter("a < b and ga <> gb and a <> head and b <> tail").filter(close("na", "nb")).select("a", "b")
-    links = staged(links.unionByName(told(crossed)), "bag-all-links")
-    classes = classed(links)
+    entries = firsts.select(F.col("first").alias("doc"), F.explode("keys").alias("key"))
+    heads = entries.groupBy("key").agg(F.min("doc").alias("head"), F.max("doc").alias("tail")).filter("head < tail").select("key", "head")
+    clusters = staged(components(entries.join(heads, "key").filter("doc <> head").select(F.col("head").alias("src"), F.col("doc").alias("dst"))), "bag-clusters")
+    held = clusters.join(firsts.select(F.col("first").alias("vertex"), "shingles"), "vertex")
+    sizes = held.groupBy("group").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK), F.ceil(F.sum("shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
+    block = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
+    dealt = clusters.withColumnRenamed("vertex", "doc_id").join(sizes, "group").withColumn("block", block).withColumn("x", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select(F.col("group").alias("cluster"), F.least("block", "x").alias("p"), F.greatest("block", "x").alias("q"), "block", "doc_id")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    links = staged(_links(dealt.join(texts, "doc_id"), k, similarity), "bag-links")
+    classes = components(links)
     roots = firsts.join(classes.select(F.col("vertex").alias("first"), "group"), "first", "left").select("copy", "first", F.coalesce("group", "first").alias("class_id"))
-    every = signed.select("doc_id", "copy").join(roots, "copy").groupBy("doc_id").agg(F.min("class_id").alias("class_id"), F.min("first").alias("copies_of"))
-    return every
+    return signed.select("doc_id", "copy").join(roots, "copy").groupBy("doc_id").agg(F.min("class_id").alias("class_id"), F.min("first").alias("copies_of"))
 
 
 def one_of_each(docs: DataFrame, k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:

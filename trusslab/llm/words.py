@@ -12,6 +12,8 @@ import pyarrow.compute as pc
 PIECE_BYTES = 4_000_000
 #: Odd multipliers of the polynomial word hashes; a second one makes 128-bit fingerprints.
 BASES = (0x9E3779B97F4A7C15, 0xD1342543DE82EF95)
+#: Odd multiplier of the polynomial over words.
+STEP = 0x5851F42D4C957F2D
 SPACES = np.zeros(256, bool)
 SPACES[[32, *range(9, 14)]] = True
 
@@ -26,11 +28,18 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+_KEPT: dict[int, np.ndarray] = {}
+
+
 def _powers(base: int, n: int) -> np.ndarray:
-    out = np.full(n, base, np.uint64)
-    if n:
+    """base**0, base**1, ... modulo 2**64; kept for later pieces."""
+    if len(_KEPT.get(base, ())) < n:
+        out = np.full(max(n, PIECE_BYTES + 1), base, np.uint64)
         out[0] = 1
-    return np.cumprod(out, dtype=np.uint64)
+        _KEPT[base] = np.cumprod(out, dtype=np.uint64)
+        if n > 4 * PIECE_BYTES:  # of one long text
+            return _KEPT.pop(base)[:n]
+    return _KEPT[base][:n]
 
 
 class Words:
@@ -72,16 +81,27 @@ def windows(hashes: np.ndarray, first: np.ndarray, k: int, short: bool) -> tuple
     """
     lengths = np.diff(first)
     counts = np.maximum(lengths - k + 1, 0)
-    if short:
-        counts = np.where((counts == 0) & (lengths > 0), 1, counts)
+    lone = np.flatnonzero((counts == 0) & (lengths > 0)) if short else np.zeros(0, np.int64)
+    counts[lone] = 1
     bounds = np.append(0, np.cumsum(counts))
     owner = np.repeat(np.arange(len(lengths)), counts)
     at = np.arange(bounds[-1]) - bounds[owner] + first[:-1][owner]
+    rolled = np.zeros(max(len(hashes), k), np.uint64)
+    rolled[: len(hashes)] = hashes
+    step = np.uint64(STEP)
+    whole = rolled[: len(rolled) - k + 1].copy()
+    for i in range(1, k):
+        whole *= step
+        whole += rolled[i : len(rolled) - k + 1 + i]
     out = np.zeros(len(at), np.uint64)
-    for i in range(k):
-        held = at + i < first[1:][owner]
-        step = mixed(out + np.uint64(i + 1)) + hashes[np.minimum(at + i, max(len(hashes) - 1, 0))] if len(hashes) else out
-        out = np.where(held, step, out)
+    full = np.ones(len(at), bool)
+    full[bounds[lone]] = False
+    out[full] = whole[at[full]]
+    for i in lone:
+        value = 0
+        for x in hashes[first[i] : first[i + 1]].tolist():
+            value = (value * STEP + x) & 0xFFFFFFFFFFFFFFFF
+        out[bounds[i]] = (value + int(lengths[i]) * 0x632BE59BD9B4E019) & 0xFFFFFFFFFFFFFFFF
     return mixed(out), bounds
 
 
