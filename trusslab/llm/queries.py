@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trusslab.llm import bagminhash, bpe, chat_format, mixture, order_minhash, passages, secret_scan, sharding, toxicity
+from trusslab.llm import bagminhash, bpe, chat_format, mixture, order_minhash, passages, search, secret_scan, sharding, toxicity
 from trusslab.llm.shared import table
 
 
@@ -55,5 +55,10 @@ def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2("base", 256).alias("base_sha256"), "spans", "n_live", "n_copied")
 
 
+def op10_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return search.search(docs, docs.filter("doc_id % 20 = 0").withColumnRenamed("doc_id", "query_id"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op2_bagminhash, op3_mixture, op4_order_minhash, op5_chat_format, op6_toxicity, op7_bpe, op8_passages, op9_secret_scan)}
+    return {f.__name__: f for f in (op1_sharding, op2_bagminhash, op3_mixture, op4_order_minhash, op5_chat_format, op6_toxicity, op7_bpe, op8_passages, op9_secret_scan, op10_search)}
