@@ -39,9 +39,9 @@ def window_edges(active: DataFrame) -> DataFrame:
     return met.filter("src < dst")
 
 
-def session_edges(active: DataFrame, hour: str = "1 hour") -> DataFrame:
+def session_edges(active: DataFrame) -> DataFrame:
     """(start, src, dst) of users whose sessions begin in the same hour."""
-    return window_edges(active.withColumn("start", F.window("start", hour)["start"]))
+    return window_edges(active.withColumn("start", F.date_trunc("hour", "start")))
 
 
 def stream_edges(events: DataFrame, sink: Callable[[DataFrame, int], None], width: str, slide: str | None = None, kind: str = "tumbling", watermark: str = "10 minutes", checkpoint: str | None = None):
