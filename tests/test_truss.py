@@ -194,3 +194,35 @@ def test_streams_equal_batches(spark, tmp_path):
     trusses = []
     st.stream_windowed_truss(stream, 3, lambda df, i: trusses.extend(map(tuple, df.collect())), "10 minutes", "1 minute", str(tmp_path / "d")).awaitTermination()
     assert sorted(trusses) == [(1, 2, 1), (1, 3, 1), (2, 3, 1)]
+
+
+def test_sql_surface(spark):
+    from trusslab.plans import sql_surface
+
+    sql_surface.register_graphs(spark, "/root/testdata/sf0.001", ["page_nav"])
+    sql_surface.register_truss(spark, "page_nav", 3, "page_truss")
+    n = sql_surface.truss_sql(spark, "SELECT count(*) FROM page_truss t JOIN page_nav g ON t.src = g.src AND t.dst = g.dst").first()[0]
+    assert n == spark.table("page_truss").count()
+    with pytest.raises(ValueError):
+        sql_surface.register_graphs(spark, "/root/testdata/sf0.001", ["nope"])
+
+
+def test_dedupe_and_running_degree(spark, tmp_path):
+    from trusslab.streaming import edges as st
+
+    rows_ = [(1, 7, "2024-01-01 00:00:00"), (1, 7, "2024-01-01 00:01:00"), (2, 7, "2024-01-01 00:02:00"), (3, 8, "2024-01-01 00:03:00")]
+    events = spark.createDataFrame(rows_, "event_id long, user_id long, t string").select("event_id", "user_id", F.to_timestamp("t").alias("ts"))
+    events.coalesce(1).write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+    once = []
+    st.dedupe_within(stream, "event_id").writeStream.trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "c")).foreachBatch(lambda df, i: once.extend(r["event_id"] for r in df.collect())).start().awaitTermination()
+    assert sorted(once) == [1, 2, 3]
+    key = "spark.sql.streaming.stateStore.providerClass"
+    old = spark.conf.get(key)
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        seen = []
+        st.running_degree(stream).writeStream.outputMode("update").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "d")).foreachBatch(lambda df, i: seen.extend(map(tuple, df.collect()))).start().awaitTermination()
+    finally:
+        spark.conf.set(key, old)
+    assert sorted(seen) == [(7, 3), (8, 1)]
