@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from trusslab.llm.shared import shipped, staged
+from trusslab.plans.staging import discard
 from trusslab.llm.words import BASES, Words, pieces, windows
 
 WINDOW = 13
@@ -46,9 +47,13 @@ def fingerprints(words: Words, window: int = WINDOW, part: int = PART) -> tuple[
     return np.minimum(least[at], least[at + width - span]), first
 
 
+#: Chunk of the documents without a doc_id.
+NOWHERE = -(1 << 60)
+
+
 def _chunk(doc_id: Column) -> Column:
     """Number of the chunk; documents without a doc_id have one of their own."""
-    return F.coalesce(F.floor(doc_id / F.lit(CHUNK)), F.lit(-(1 << 60))).cast("long")
+    return F.coalesce(F.floor(doc_id / F.lit(CHUNK)), F.lit(NOWHERE)).cast("long")
 
 
 def _freed(spark: SparkSession) -> None:
@@ -60,8 +65,8 @@ def _freed(spark: SparkSession) -> None:
 class WindowIndex:
     """Sorted immutable runs of window fingerprints of past documents.
 
-    A run is a table bucketed and sorted by fingerprint with the least (lo) and greatest (hi) doc_id of a chunk that has
-    it. A new batch becomes a run and is merge-joined with each run, itself included, without a shuffle. Runs of a level
+    A run is a table (h, doc) bucketed and sorted by fingerprint h, with the least and the greatest doc_id of each chunk
+    that has it. A new batch becomes a run and is merge-joined with each run, itself included, without a shuffle. Runs of a level
     are compacted when there are FANOUT of them. A fingerprint in a third of all documents is one row a chunk and task.
     """
 
@@ -84,8 +89,8 @@ class WindowIndex:
         """Append a batch (doc_id, text). Rows (chunk, h) of both sides that share a fingerprint between two documents."""
         name = self._save(_marked(batch, window))
         new = self.spark.table(name)
-        own = new.groupBy("h").agg(F.min("lo").alias("least"), F.max("hi").alias("most"))
-        row = lambda df: df.select(F.floor(F.col("lo") / CHUNK).cast("long").alias("chunk"), "h")
+        own = new.groupBy("h").agg(F.min("doc").alias("least"), F.max("doc").alias("most"))
+        row = lambda df: df.select(_chunk(F.col("doc")).alias("chunk"), "h")
         shared = [row(new.join(own.filter("least < most").select("h"), "h"))]
         for past in map(self.spark.table, self.runs()):
             shared += [row(past.join(own.select("h"), "h")), row(new.join(past.groupBy("h").agg(F.count(F.lit(1)).alias("n")).select("h"), "h"))]
@@ -100,7 +105,7 @@ class WindowIndex:
         if len(self.levels[level]) >= self.fanout:
             old, self.levels[level] = self.levels[level], []
             merged = reduce(DataFrame.unionByName, map(self.spark.table, old))
-            self._put(self._save(merged.groupBy("h", F.floor(F.col("lo") / CHUNK).alias("chunk")).agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).drop("chunk")), level + 1)
+            self._put(self._save(merged.groupBy("h", _chunk(F.col("doc")).alias("chunk")).agg(F.array_distinct(F.array(F.min("doc"), F.max("doc"))).alias("docs")).select("h", F.explode("docs").alias("doc"))), level + 1)
             for x in old:
                 self.spark.sql(f"DROP TABLE {x}")
 
@@ -111,8 +116,8 @@ class WindowIndex:
 
 
 def _marked(batch: DataFrame, window: int) -> DataFrame:
-    """(h, lo, hi): the different fingerprints of each chunk's documents, as far as they come together."""
-    schema = T.StructType([T.StructField(x, LONG) for x in ("h", "lo", "hi")])
+    """(h, doc): the different fingerprints of each chunk's documents that come together, with their least and greatest doc_id."""
+    schema = T.StructType([T.StructField(x, LONG) for x in ("h", "doc")])
 
     def run(batches):
         for batch in batches:
@@ -127,7 +132,9 @@ def _marked(batch: DataFrame, window: int) -> DataFrame:
                 chunk = ids // CHUNK
                 at = np.flatnonzero(np.append(True, (marks[1:] != marks[:-1]) | (chunk[1:] != chunk[:-1]))[: len(marks)])
                 last = np.append(at[1:], len(marks)) - 1
-                yield pa.RecordBatch.from_arrays([pa.array(marks[at].view(np.int64)), pa.array(ids[at]), pa.array(ids[last])], schema.names)
+                more = ids[last] > ids[at]
+                marks = marks.view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(np.append(marks[at], marks[at][more])), pa.array(np.append(ids[at], ids[last][more]))], schema.names)
 
     return batch.filter("doc_id is not null").select("doc_id", "text").mapInArrow(run, schema)
 
@@ -145,7 +152,32 @@ def _pieces_of(words: Words, i: int, kept: np.ndarray | None = None) -> list[byt
     return [data[starts[j] : ends[j]] for j in numbers]
 
 
-DOC_ROWS = T.StructType([T.StructField("kind", T.IntegerType()), T.StructField("chunk", LONG), T.StructField("seq", LONG), T.StructField("doc_id", LONG), T.StructField("n_words", LONG), T.StructField("kept_sha256", TEXT), T.StructField("text", TEXT), T.StructField("at", BLOB), T.StructField("code", BLOB), T.StructField("bucket", LONG), T.StructField("hashes", BLOB), T.StructField("least", BLOB)])
+#: kind 0: a document without candidates; 1: those with candidates of a chunk, packed; 2: windows of a chunk in a bucket.
+ROWS = T.StructType([T.StructField("kind", T.IntegerType()), *[T.StructField(n, LONG) for n in ("chunk", "seq", "doc_id", "n_words")], T.StructField("kept_sha256", TEXT), T.StructField("packed", BLOB), T.StructField("bucket", LONG), T.StructField("hashes", BLOB), T.StructField("least", BLOB)])
+
+
+def _packed(table: pa.Table) -> bytes:
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as writer:
+        writer.write_table(table)
+    return sink.getvalue().to_pybytes()
+
+
+def _unpacked(blob: bytes) -> pa.Table:
+    with pa.ipc.open_stream(pa.BufferReader(blob)) as reader:
+        return reader.read_all()
+
+
+def _ranges(at: np.ndarray) -> bytes:
+    """Ascending numbers as starts and lengths of their runs."""
+    cuts = np.flatnonzero(np.append(True, np.diff(at) != 1))
+    return np.column_stack([at[cuts], np.diff(np.append(cuts, len(at)))]).astype("<i4").tobytes()
+
+
+def _unranged(packed: bytes) -> np.ndarray:
+    starts, sizes = np.frombuffer(packed, "<i4").reshape(-1, 2).T.astype(np.int64)
+    ends = np.cumsum(sizes)
+    return np.repeat(starts - ends + sizes, sizes) + np.arange(ends[-1])
 
 
 def _unique(first: np.ndarray, second: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -159,22 +191,36 @@ def _unique(first: np.ndarray, second: np.ndarray, docs: np.ndarray) -> tuple[np
     return f[at], s[at], docs[order][at], code
 
 
+def _bundled(docs: DataFrame) -> DataFrame:
+    """(chunk, packed): the documents of a chunk that come together, compressed before they are shuffled."""
+
+    def run(batches):
+        for batch in batches:
+            ids = batch.column("doc_id")
+            chunk = np.where(ids.is_valid().to_numpy(zero_copy_only=False), ids.fill_null(0).to_numpy() // CHUNK, NOWHERE)
+            order = np.argsort(chunk, kind="stable")
+            cuts = np.flatnonzero(np.append(True, np.diff(chunk[order]) != 0)[: len(order)])
+            table = pa.Table.from_batches([batch]).take(pa.array(order))
+            blobs = [_packed(table.slice(a, b - a)) for a, b in zip(cuts, np.append(cuts[1:], len(order)), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(chunk[order][cuts]), pa.array(blobs, pa.binary())], ["chunk", "packed"])
+
+    return docs.select("doc_id", "text").mapInArrow(run, "chunk long, packed binary")
+
+
 def _candidates(shift: int, window: int):
     """For cogrouped applyInArrow: the documents of a chunk and the shared fingerprints of that chunk.
 
-    kind 0: a document without candidates, done; kind 1: a document with candidate windows (where they start, and the number
-    of each among the chunk's different windows); kind 2: the different candidate windows of the chunk in one bucket, with the
-    least doc_id of the chunk for each.
+    Gives ROWS. Of a document with candidate windows are kept: where they start, and the number of each among the chunk's
+    different windows. Windows come with the least doc_id of the chunk that has them.
     """
 
     def work(docs: pa.Table, shared: pa.Table) -> pa.Table:
         rows: list[tuple] = []
         if docs.num_rows:
-            order = np.lexsort((docs["key"].to_numpy(), docs["doc"].to_numpy()))
-            docs = docs.take(pa.array(order))
             chunk = docs["chunk"][0].as_py()
-            ids, texts = docs["doc"].to_numpy(), docs["text"].combine_chunks()
-            texts = texts.chunk(0) if isinstance(texts, pa.ChunkedArray) else texts
+            docs = pa.concat_tables(_unpacked(x) for x in docs["packed"].to_pylist())
+            docs = docs.take(pa.array(np.argsort(docs["doc_id"].combine_chunks().fill_null(0).to_numpy(), kind="stable")))
+            ids, texts = docs["doc_id"].combine_chunks().fill_null(0).to_numpy(), pa.concat_arrays(docs["text"].chunks)
             names = docs["doc_id"].to_pylist()
             wanted = np.unique(shared["h"].to_numpy()).view(np.uint64)
             held: list[tuple[int, np.ndarray]] = []
@@ -195,34 +241,42 @@ def _candidates(shift: int, window: int):
                     mine = np.flatnonzero(hit[first[i] : first[i + 1]])
                     n = int(words.first[i + 1] - words.first[i])
                     if len(mine):
-                        held.append((a + i, mine))
+                        held.append((a + i, n, mine))
                         owners.append(np.full(len(mine), ids[a + i]))
-                        rows.append((1, chunk, a + i, names[a + i], n, None, part[i].as_py(), mine.astype("<i4").tobytes(), None, None, None, None))
                     else:
-                        rows.append((0, chunk, a + i, names[a + i], n, _digest(_pieces_of(words, i)), None, None, None, None, None, None))
+                        rows.append((0, chunk, a + i, names[a + i], n, _digest(_pieces_of(words, i)), None, None, None, None))
             if held:
                 f, s, least, code = _unique(np.concatenate(firsts), np.concatenate(seconds), np.concatenate(owners))
-                edges = np.cumsum([0, *(len(x) for _, x in held)])
-                numbered = {seq: code[edges[j] : edges[j + 1]] for j, (seq, _) in enumerate(held)}
-                rows = [(*r[:8], numbered[r[2]].astype("<i4").tobytes(), *r[9:]) if r[0] == 1 else r for r in rows]
+                edges = np.cumsum([0, *(len(x) for _, _, x in held)])
+                packed = {
+                    "doc_id": pa.array([names[seq] for seq, _, _ in held], pa.int64()),
+                    "n_words": pa.array([n for _, n, _ in held], pa.int64()),
+                    "text": texts.take(pa.array([seq for seq, _, _ in held])),
+                    "at": pa.array([_ranges(x) for _, _, x in held], pa.binary()),
+                    "code": pa.array([code[x:y].astype("<i4").tobytes() for x, y in zip(edges[:-1], edges[1:], strict=True)], pa.binary()),
+                }
+                rows.append((1, chunk, 0, None, None, None, _packed(pa.table(packed)), None, None, None))
                 bucket = (f >> np.uint64(shift)).astype(np.int64) if shift < 64 else np.zeros(len(f), np.int64)
                 cuts = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
-                pairs = np.column_stack([f, s])
+                short, offset = (s >> np.uint64(32)).astype("<u4"), (least - chunk * CHUNK).astype(np.uint8)
                 for x, y in zip(cuts, np.append(cuts[1:], len(f)), strict=True):
-                    rows.append((2, chunk, int(x), None, None, None, None, None, None, int(bucket[x]), pairs[x:y].tobytes(), least[x:y].astype("<i8").tobytes()))
-        columns = list(zip(*rows, strict=True)) if rows else [[]] * len(DOC_ROWS)
+                    rows.append((2, chunk, int(x), None, None, None, None, int(bucket[x]), f[x:y].tobytes() + short[x:y].tobytes(), offset[x:y].tobytes()))
+        columns = list(zip(*rows, strict=True)) if rows else [[]] * len(ROWS)
         kinds = {T.IntegerType(): pa.int32(), LONG: pa.int64(), TEXT: pa.string(), BLOB: pa.binary()}
-        return pa.table([pa.array(c, kinds[f.dataType]) for c, f in zip(columns, DOC_ROWS, strict=True)], names=DOC_ROWS.names)
+        return pa.table([pa.array(c, kinds[f.dataType]) for c, f in zip(columns, ROWS, strict=True)], names=ROWS.names)
 
     return work
 
 
 def _judge(rows: pa.Table) -> pa.Table:
     """Of one bucket: for each chunk's windows whether a chunk with smaller doc_ids has the same, a bit each."""
-    pairs = [np.frombuffer(x, np.uint64).reshape(-1, 2) for x in rows["hashes"].to_pylist()]
-    least = [np.frombuffer(x, "<i8") for x in rows["least"].to_pylist()]
-    both, docs = np.concatenate(pairs), np.concatenate(least)
-    _, _, first, code = _unique(both[:, 0], both[:, 1], docs)
+    least = [c * CHUNK + np.frombuffer(x, np.uint8).astype(np.int64) for c, x in zip(rows["chunk"].to_pylist(), rows["least"].to_pylist(), strict=True)]
+    firsts, seconds = [], []
+    for x in rows["hashes"].to_pylist():
+        firsts.append(np.frombuffer(x, "<u8", len(x) // 12))
+        seconds.append(np.frombuffer(x, "<u4", len(x) // 12, len(x) // 12 * 8))
+    docs = np.concatenate(least)
+    _, _, first, code = _unique(np.concatenate(firsts), np.concatenate(seconds), docs)
     earlier = first[code] < docs
     edges = np.cumsum([0, *map(len, least)])
     bits = [np.packbits(earlier[a:b]).tobytes() for a, b in zip(edges[:-1], edges[1:], strict=True)]
@@ -238,9 +292,10 @@ def _removed(window: int):
             order = np.argsort(verdicts["seq"].to_numpy(), kind="stable")
             told = verdicts.take(pa.array(order))
             bits = [np.unpackbits(np.frombuffer(b, np.uint8), count=n).astype(bool) for b, n in zip(told["bits"].to_pylist(), told["n"].to_pylist(), strict=True)]
-            earlier, least = np.concatenate(bits), np.concatenate([np.frombuffer(x, "<i8") for x in told["least"].to_pylist()])
+            earlier, least = np.concatenate(bits), np.concatenate([c * CHUNK + np.frombuffer(x, np.uint8).astype(np.int64) for c, x in zip(told["chunk"].to_pylist(), told["least"].to_pylist(), strict=True)])
+            docs = _unpacked(docs["packed"][0].as_py())
             for doc, n, text, at, code in zip(*(docs[c].to_pylist() for c in ("doc_id", "n_words", "text", "at", "code")), strict=True):
-                at, code = np.frombuffer(at, "<i4"), np.frombuffer(code, "<i4")
+                at, code = _unranged(at), np.frombuffer(code, "<i4")
                 gone = at[earlier[code] | (least[code] < doc)]
                 change = np.bincount(gone, minlength=n + 1) - np.bincount(gone + window, minlength=n + 1)[: n + 1]
                 kept = np.cumsum(change)[:n] == 0
@@ -266,7 +321,7 @@ def without_repeats(docs: DataFrame, window: int = WINDOW, batches: int = BATCHE
 
     A word goes if a window of `window` consecutive words that covers it also starts in a document with a smaller
     doc_id. Batches of ascending doc_ids are appended to an index; the merge-joins tell which chunks share which fingerprints;
-    only windows with a shared fingerprint are then compared, by 128-bit hashes of all their words, in buckets of hashes.
+    only windows with a shared fingerprint are then compared, by 96 bits of two hashes of all their words, in buckets of hashes.
     Null texts have no words; texts shorter than a window keep theirs; so do documents without a doc_id, which have no place
     in the order. Rows of one doc_id don't count as repeats of each other. Empty table: empty result.
     """
@@ -275,14 +330,16 @@ def without_repeats(docs: DataFrame, window: int = WINDOW, batches: int = BATCHE
     index = WindowIndex(spark)
     shared = [x for batch in batches_of(read, batches) for x in index.add(batch, window)]
     hits = reduce(DataFrame.unionByName, shared)
-    bits = max(4, (read.count() // 512).bit_length())
-    left = read.select(_chunk(F.col("doc_id")).alias("chunk"), F.coalesce("doc_id", F.lit(0)).alias("doc"), F.xxhash64("text").alias("key"), "doc_id", "text")
-    found = staged(left.groupBy("chunk").cogroup(hits.groupBy("chunk")).applyInArrow(_candidates(64 - bits, window), DOC_ROWS), "passages")
     index.drop()
     _freed(spark)
+    bits = max(4, (read.count() // 512).bit_length())
+    found = staged(_bundled(read).groupBy("chunk").cogroup(hits.groupBy("chunk")).applyInArrow(_candidates(64 - bits, window), ROWS), "passages")
+    for x in shared:
+        discard(x)
+    _freed(spark)
     verdict = T.StructType([T.StructField("chunk", LONG), T.StructField("seq", LONG), T.StructField("n", LONG), T.StructField("bits", BLOB), T.StructField("least", BLOB)])
     judged = staged(found.filter("kind = 2").select("chunk", "seq", "bucket", "hashes", "least").groupBy("bucket").applyInArrow(_judge, verdict), "verdicts")
     _freed(spark)
     result = T.StructType([T.StructField("doc_id", LONG), T.StructField("n_words", LONG), T.StructField("n_removed", LONG), T.StructField("kept_sha256", TEXT)])
-    cut = found.filter("kind = 1").select("chunk", "doc_id", "n_words", "text", "at", "code").groupBy("chunk").cogroup(judged.groupBy("chunk")).applyInArrow(_removed(window), result)
+    cut = found.filter("kind = 1").select("chunk", "packed").groupBy("chunk").cogroup(judged.groupBy("chunk")).applyInArrow(_removed(window), result)
     return found.filter("kind = 0").select("doc_id", "n_words", F.lit(0).cast("long").alias("n_removed"), "kept_sha256").unionByName(cut)
