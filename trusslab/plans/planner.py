@@ -7,8 +7,6 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trusslab.graph.canonical import symmetric
-
 #: A row of so many neighbours is not gathered into an array.
 MOST_ROW = 100_000
 
@@ -58,7 +56,3 @@ def choose_kernel(stats: GraphStats, blocks: int = 16) -> str:
     if min(bound, cost[best]) > 64 * blocks * stats.edges:
         return "blocked"
     return "row_credit_degree" if stats.max_degree**2 > 8 * stats.edges else best
-
-
-def symmetric_rows(edges: DataFrame) -> DataFrame:
-    return symmetric(edges)

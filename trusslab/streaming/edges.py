@@ -10,7 +10,6 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from pyspark.sql.types import LongType, StructField, StructType
 
-from trusslab.graph.from_tables import shared_pairs
 from trusslab.peel.driver import k_truss
 
 DEGREES = StructType([StructField("user_id", LongType()), StructField("n_events", LongType())])
@@ -84,7 +83,3 @@ class RunningDegree(StatefulProcessor):
 def running_degree(events: DataFrame) -> DataFrame:
     """(user_id, n_events) after each batch, from state kept by user."""
     return events.groupBy("user_id").transformWithStateInPandas(statefulProcessor=RunningDegree(), outputStructType=DEGREES, outputMode="Update", timeMode="None")
-
-
-def recent_pairs(events: DataFrame) -> DataFrame:
-    return shared_pairs(events, ["ts"], "user_id")
