@@ -144,12 +144,14 @@ def _digest(words: list[bytes]) -> str:
 
 
 def _pieces_of(words: Words, i: int, kept: np.ndarray | None = None) -> list[bytes]:
+    """The words of text i, or those that are kept."""
     a, b = words.first[i], words.first[i + 1]
-    data = words.data.tobytes() if not hasattr(words, "raw") else words.raw
-    words.raw = data
-    numbers = range(a, b) if kept is None else (a + np.flatnonzero(kept)).tolist()
-    starts, ends = words.starts, words.ends
-    return [data[starts[j] : ends[j]] for j in numbers]
+    starts, ends = words.starts[a:b], words.ends[a:b]
+    if kept is not None:
+        starts, ends = starts[kept], ends[kept]
+    low, high = words.offsets[i], words.offsets[i + 1]
+    data = words.data[low:high].tobytes()
+    return [data[x:y] for x, y in zip((starts - low).tolist(), (ends - low).tolist(), strict=True)]
 
 
 #: kind 0: a document without candidates; 1: those with candidates of a chunk, packed; 2: windows of a chunk in a bucket.

@@ -87,7 +87,7 @@ def shard_documents(docs: DataFrame, shards: int = 24) -> DataFrame:
         ),
         "shards",
     )
-    cells = prime_at_least(max(17, rows.count() // (CELL_ROWS * 1) + 1))
+    cells = prime_at_least(max(17, rows.count() // CELL_ROWS + 1))
     # rows that agree in all columns are counted first, so that a repeated row is one row below
     counted = rows.groupBy(*rows.columns).agg(F.count(F.lit(1)).alias("copies")).withColumn("cell", F.pmod(F.coalesce("doc_id", F.lit(0)), F.lit(cells)))
     counted = staged(counted, "shard-cells")
