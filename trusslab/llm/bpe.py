@@ -20,7 +20,7 @@ from trusslab.llm.shared import shipped
 #: Texts are worked on in pieces of about so many characters, so that memory doesn't follow the batch.
 PIECE_CHARS = 2_000_000
 #: Different words a worker keeps between batches.
-MOST_WORDS = 400_000
+MOST_WORDS = 200_000
 NONE = np.iinfo(np.int64).max
 
 

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import re
-from collections import Counter
 from collections.abc import Sequence
 from dataclasses import dataclass
 
@@ -21,7 +20,7 @@ SAMPLE_ROWS = 5000
 #: A word is a feature if so many rows of the sample have it.
 LEAST_ROWS = 5
 STEMS = (3, 4, 5, 6, 7)
-MOST_WORDS = 400_000
+MOST_WORDS = 200_000
 #: Lists of words that are taken apart at a time on the driver.
 PART_ROWS = 400
 PENALTY, ROUNDS, FOLDS = 1e-4, 400, 3

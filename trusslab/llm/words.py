@@ -9,7 +9,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Bytes of text worked on at a time; a longer text is a piece of its own.
-PIECE_BYTES = 4_000_000
+PIECE_BYTES = 1_000_000
 #: Odd multipliers of the polynomial word hashes; a second one makes 128-bit fingerprints.
 BASES = (0x9E3779B97F4A7C15, 0xD1342543DE82EF95)
 #: Odd multiplier of the polynomial over words.
