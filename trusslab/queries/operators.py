@@ -422,5 +422,5 @@ def op_batch_sliding_edges(spark, sf_dir):
 
 @op("WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < interval '30 minutes' THEN 0 ELSE 1 END AS n FROM events), s AS (SELECT user_id, ts, sum(n) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS i FROM g), w AS (SELECT DISTINCT user_id, date_trunc('hour', min(ts)) AS k FROM s GROUP BY user_id, i) SELECT epoch_us(a.k)::BIGINT AS start, a.user_id AS src, b.user_id AS dst FROM w a JOIN w b ON a.k = b.k AND a.user_id < b.user_id")
 def op_batch_session_edges(spark, sf_dir):
-    pairs = session_edges(windowed(read_table(spark, sf_dir, "events", ["user_id", "ts"]), "30 minutes", kind="session"))
+    pairs = session_edges(staged(windowed(read_table(spark, sf_dir, "events", ["user_id", "ts"]), "30 minutes", kind="session"), "sessions"))
     return pairs.select(F.unix_micros("start").alias("start"), "src", "dst")
