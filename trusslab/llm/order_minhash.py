@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -10,6 +12,10 @@ PIECE = r"[\p{L}\p{M}\p{N}]{1,8}|\S"
 K, TUPLE = 3, 2
 #: 2**6 tuples a fingerprint.
 BIN_BITS = 6
+#: Draws a permutation that the first look aims at, how many times more the second makes, and the most draws of a k-mer a round.
+DRAWS, AGAIN, MOST_HITS = 10, 8, 8
+#: Poisson(1) as bounds of a 32-bit number: how many bounds lie at or below it is the number of draws.
+POISSON = [round(2**32 * sum(math.exp(-1) / math.factorial(i) for i in range(n + 1))) for n in range(MOST_HITS)]
 #: Rows a cell of the walk in order of doc_id aims at, and the most cells.
 CELL_ROWS, MOST_CELLS = 256, 1 << 20
 
@@ -70,6 +76,82 @@ def order_minhash(text: Column, k: int = K, bits: int = BIN_BITS) -> Column:
     return _let(F.transform(F.regexp_extract_all(text, F.lit(PIECE), F.lit(0)), lambda x: F.xxhash64(x)), marked)
 
 
+def _draws(m: Column, rounds: Column, bits: int) -> Column:
+    """array<struct<key, i>>, ascending: the arrivals of k-mers m[i] under all permutations in rounds 0, 1, ..., and one
+    with i = -1 before those of each permutation.
+
+    key: permutation in the upper bits, 16 bits of the round, the rest is time within the round. A k-mer arrives Poisson(1)
+    times a round, each time under a permutation drawn by hash; so its first arrivals under the 2**bits permutations are
+    independent of each other.
+    """
+    at = 48 - bits
+    free = ~(65535 << at)
+
+    def of_round(r: Column) -> Column:
+        def arrivals(x: Column, i: Column) -> Column:
+            one = lambda c: F.struct(F.xxhash64(x["g"], r, F.lit(c)).bitwiseAND(F.lit(free)).bitwiseOR(F.shiftleft(r + 1, at)).alias("key"), i.alias("i"))
+
+            u = F.xxhash64(x["g"], r).bitwiseAND(F.lit((1 << 32) - 1))
+            n = F.when(u < POISSON[0], F.lit(None))
+            for count, bound in enumerate(POISSON[1:], 1):
+                n = n.when(u < bound, F.array(*[one(c) for c in range(1, count + 1)]))
+            return n.otherwise(F.array(*[one(c) for c in range(1, MOST_HITS + 1)]))
+
+        return F.flatten(F.filter(F.transform(m, arrivals), lambda x: x.isNotNull()))
+
+    marks = F.transform(F.sequence(F.lit(-(1 << (bits - 1))), F.lit((1 << (bits - 1)) - 1)), lambda j: F.struct(F.shiftleft(j.cast("long"), 64 - bits).alias("key"), F.lit(-1).alias("i")))
+    return F.sort_array(F.concat(marks, F.flatten(F.transform(F.sequence(F.lit(0).cast("long"), rounds - 1), of_round))))
+
+
+def permuted_minhash(text: Column, k: int = K, bits: int = BIN_BITS) -> Column:
+    """array<int>: under each of 2**bits permutations one entry (permutation * 65536 + 16-bit hash of its tuple), ascending.
+
+    K-mers are k consecutive pieces, numbered by occurrence. Each permutation has its own hash of every k-mer, independent of
+    the others: the time of its first arrival. The two least of the whole text are taken, put in the order in which they
+    stand in the text, and hashed as a tuple. Arrivals are drawn round by round only as far as the two least can lie: about
+    DRAWS a permutation, and AGAIN times as many for a text where a permutation has not met two k-mers by then. A text of one
+    k-mer has it under all permutations. Fewer than k pieces: one k-mer of all. Empty text: no entries.
+    """
+    permutations = 1 << bits
+
+    def pairs(m: Column, times: int) -> Column:
+        """one and two: the two least k-mers under each permutation, or null where too few have arrived."""
+
+        def found(s: Column) -> Column:
+            def pair(starts: Column) -> Column:
+                def entry(a: Column, q: Column) -> Column:
+                    one = F.get(s, a + 1)["i"]
+                    end = F.coalesce(F.get(starts, q + 1), F.size(s))
+                    next_one = F.get(s, a + 2)["i"]
+                    two = F.when((a + 2 < end) & (next_one != one), next_one).otherwise(_let(one, lambda one: F.get(F.filter(F.slice(s, a + 2, end - a - 1), lambda y: y["i"] != one), F.lit(0))["i"]))
+                    return F.struct(q.alias("slot"), one.alias("one"), two.alias("two"))
+
+                return F.transform(starts, entry)
+
+            return _let(F.filter(F.sequence(F.lit(0), F.size(s) - 1), lambda j: s[j]["i"] < 0), pair)
+
+        return _let(_draws(m, F.ceil(F.lit(times * DRAWS * permutations) / F.size(m)), bits), found)
+
+    def tuples(m: Column) -> Column:
+        low = lambda h: h.bitwiseAND(F.lit(65535)).cast("int")
+        of = lambda i: m[i]["g"]
+
+        def value(x: Column) -> Column:
+            both = F.when(m[x["one"]]["pos"] < m[x["two"]]["pos"], F.xxhash64(of(x["one"]), of(x["two"]))).otherwise(F.xxhash64(of(x["two"]), of(x["one"])))
+            return (x["slot"] * 65536 + low(F.when(x["two"].isNull(), F.xxhash64(of(x["one"]))).otherwise(both))).cast("int")
+
+        whole = lambda p: F.forall(p, lambda x: (x["one"] >= 0) & x["two"].isNotNull())
+        sole = F.transform(F.sequence(F.lit(0), F.lit(permutations - 1)), lambda j: (j * 65536 + low(F.xxhash64(m[0]["g"]))).cast("int"))
+        many = _let(pairs(m, 1), lambda p: F.transform(F.when(whole(p), p).otherwise(pairs(m, AGAIN)), value))
+        return F.when(F.size(m) == 1, sole).otherwise(many)
+
+    def marked(hashes: Column) -> Column:
+        kmers = F.transform(F.sequence(F.lit(0), F.greatest(F.size(hashes) - k, F.lit(0))), lambda i: F.xxhash64(*[F.get(hashes, i + j) for j in range(k)]))
+        return F.when(F.size(hashes) == 0, F.array().cast("array<int>")).otherwise(_let(kmers, lambda x: _let(_numbered(x), tuples)))
+
+    return _let(F.transform(F.regexp_extract_all(text, F.lit(PIECE), F.lit(0)), lambda x: F.xxhash64(x)), marked)
+
+
 def as_text(marks: Column) -> Column:
     """Six hexadecimal digits an entry: two of the bin, four of the tuple."""
     return F.array_join(F.transform(marks, lambda x: F.lower(F.lpad(F.hex(x), 6, "0"))), "")
@@ -114,11 +196,11 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     table gives an empty result; a sole document is its own next.
     """
     read = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    marked = with_next(read.withColumn("marks", order_minhash(F.col("text"))), ["marks"])
+    marked = with_next(read.withColumn("marks", permuted_minhash(F.col("text"))), ["marks"])
     half = F.floor(F.length("text") / 2).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), F.length("text") - half), F.substring(F.col("next.text"), F.lit(1), half))
     changed = marked.select("doc_id", F.length("text").cast("long").alias("n_chars"), "marks", F.col("next.marks").alias("next_marks"), edited.alias("edited"))
-    changed = changed.withColumn("edited_marks", order_minhash(F.col("edited")))
+    changed = changed.withColumn("edited_marks", permuted_minhash(F.col("edited")))
     return changed.select(
         "doc_id",
         "n_chars",
