@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from trusslab.graph.canonical import canonical_edges
 from trusslab.sources.tables import read_table
 
-#: Orders that two suppliers share at least, by scale folder.
-SHARED_ORDERS = {"sf0.001": 180, "sf0.01": 30, "sf0.1": 6}
+#: Orders that two suppliers share at least.
+SHARED_ORDERS = 30
 LINK = r'<a href="(/[^"]*)"'
 
 
@@ -29,8 +29,7 @@ def copart(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def cosupp(spark: SparkSession, sf_dir: str) -> DataFrame:
-    least = SHARED_ORDERS.get(sf_dir.rstrip("/").rpartition("/")[2], 30)
-    return shared_pairs(read_table(spark, sf_dir, "lineitem", ["l_orderkey", "l_suppkey"]), ["l_orderkey"], "l_suppkey", least)
+    return shared_pairs(read_table(spark, sf_dir, "lineitem", ["l_orderkey", "l_suppkey"]), ["l_orderkey"], "l_suppkey", SHARED_ORDERS)
 
 
 def _sales(spark: SparkSession, sf_dir: str) -> DataFrame:

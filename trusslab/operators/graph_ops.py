@@ -137,8 +137,9 @@ def round_map(rounds: DataFrame) -> DataFrame:
     return m.select(F.array_join(F.map_keys("m").cast("array<string>"), ",").alias("rounds"), F.aggregate(F.map_values("m"), F.lit(0).cast("long"), lambda a, x: a + x).alias("removed"))
 
 
-def pivot_rounds(rounds: DataFrame, upto: int) -> DataFrame:
-    """One row with a column of removed edges for each round; rounds are few, so they are columns."""
+def pivot_rounds(rounds: DataFrame, least: int) -> DataFrame:
+    """One row with a column of removed edges for each round, and `least` columns at least; rounds are few, so they are columns."""
+    upto = max(least, rounds.agg(F.max("round")).first()[0] or 0)
     return rounds.groupBy().pivot("round", list(range(1, upto + 1))).agg(F.first("removed")).select(*[F.col(str(i)).alias(f"round_{i}") for i in range(1, upto + 1)])
 
 
