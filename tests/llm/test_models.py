@@ -184,32 +184,61 @@ def test_index_compacts(spark, corpus):
     index.drop()
 
 
+def bm25(texts, queries, k):
+    """Best k (doc, score) of each query, by brute force."""
+    tf = {i: collections.Counter(words_of(t)) for i, t in texts.items()}
+    df, n = collections.Counter(w for t in tf.values() for w in t), len(tf)
+    mean = sum(t.total() for t in tf.values()) / n
+    found = {}
+    for q, text in queries.items():
+        asked = collections.Counter(words_of(text))
+        scores = {i: sum(c * math.log1p((n - df[w] + 0.5) / (df[w] + 0.5)) * t[w] * 2.2 / (t[w] + 1.2 * (0.25 + 0.75 * t.total() / mean)) for w, c in asked.items() if w in t) for i, t in tf.items()}
+        found[q] = sorted(((i, round(s, 6)) for i, s in scores.items() if s > 0), key=lambda x: (-x[1], x[0]))[:k]
+    return found
+
+
 def test_search_equals_brute_force(spark, corpus, monkeypatch):
-    monkeypatch.setattr(search, "SHARD_DOCS", 50)
-    monkeypatch.setattr(search, "QUERY_BLOCK", 3)
+    for name, value in (("SHARD_DOCS", 30), ("QUERY_DOCS", 2), ("TASK_DOCS", 50), ("TASK_QUERIES", 5)):
+        monkeypatch.setattr(search, name, value)
     docs = frame(spark, corpus)
     got = collections.defaultdict(list)
     for r in search.search(docs, docs.filter("doc_id % 10 = 0").withColumnRenamed("doc_id", "query_id"), 7).orderBy("query_id", "rank").collect():
         got[r["query_id"]].append((r["doc_id"], round(r["score"], 6)))
-    tf = {i: collections.Counter(words_of(t)) for i, t in corpus.items()}
-    df, n = collections.Counter(w for t in tf.values() for w in t), len(tf)
-    mean = sum(t.total() for t in tf.values()) / n
-    for q in (i for i in corpus if i % 10 == 0):
-        scores = {i: sum(c * math.log(1 + (n - df[w] + 0.5) / (df[w] + 0.5)) * t[w] * 2.2 / (t[w] + 1.2 * (0.25 + 0.75 * t.total() / mean)) for w, c in tf[q].items() if w in t) for i, t in tf.items()}
-        want = sorted(((i, round(s, 6)) for i, s in scores.items() if s > 0), key=lambda x: (-x[1], x[0]))[:7]
-        assert got.get(q, []) == want
+    queries = {q: t for q, t in corpus.items() if q % 10 == 0}
+    assert {q: got.get(q, []) for q in queries} == bm25(corpus, queries, 7)
     assert search.search(docs.limit(0), docs.withColumnRenamed("doc_id", "query_id").limit(1)).count() == 0
-
-
-def test_block_bounds_skip_blocks(monkeypatch):
-    texts = pa.array([f"common rare{i // 8} filler{i}" for i in range(640)], pa.large_string())
-    index = search.ShardIndex(np.arange(640), texts, 3.0, block=8)
-    opened = []
-    scores = search.ShardIndex._scores
-    monkeypatch.setattr(search.ShardIndex, "_scores", lambda self, e, w, c: opened.append(int(c.sum())) or scores(self, e, w, c))
-    query = Words(pa.array(["rare3 filler25"])).hashes()
-    ids, _ = index.top(query, np.array([3.0, 5.0]), 1)
-    assert ids.tolist() == [25] and sum(opened) < index.blocks / 4
+    assert search.search(docs, docs.withColumnRenamed("doc_id", "query_id").limit(0)).count() == 0
+
+
+def test_search_of_empty_texts_and_repeats(spark):
+    rows = [(1, ""), (2, None), (3, " \n"), (None, "a b"), (4, "a b"), (4, "a b"), (5, "b a"), (6, "c")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("score", F.lit("clash")).repartition(8)
+    asked = spark.createDataFrame([(1, "a"), (1, "a"), (None, "a"), (2, ""), (3, None)], "query_id long, text string")
+    got = search.search(docs, asked, 3).collect()
+    assert sorted((r["query_id"], r["rank"], r["doc_id"]) for r in got) == [(1, 1, 4), (1, 1, 4), (1, 2, 4), (1, 2, 4), (1, 3, 5), (1, 3, 5)]
+    assert search.search(docs.filter("doc_id < 4"), asked, 3).count() == 0
+
+
+@pytest.mark.parametrize("columns", [0, 8, 10_000])
+def test_walk_passes_over_blocks_and_loses_nothing(columns, monkeypatch):
+    for name, value in (("BLOCK_DOCS", 4), ("STRIDE", 3), ("BATCH", 5), ("FEW", 2), ("COLUMNS", columns)):
+        monkeypatch.setattr(search, name, value)
+    r = random.Random(4)
+    texts = {i: " ".join(r.choices([f"{i // 40}w{j}" for j in range(30)] + ["common"], k=r.randint(0, 30))) for i in range(240)}
+    for i in range(100, 112):
+        texts[i] = texts[99]  # ties
+    bags = [search.Bags.of(np.arange(a, a + 80), pa.array([texts[i] for i in range(a, a + 80)], pa.large_string())) for a in (0, 80, 160)]
+    mean = sum(b.sizes.sum() for b in bags) / 240
+    queries = {q: texts[q] + " common" for q in range(0, 240, 9)}
+    asked = search.Bags.of(np.array([*queries]), pa.array([*queries.values()], pa.large_string()))
+    df = collections.Counter(t for b in bags for t in b.terms[b.codes].tolist())
+    idf = np.array([math.log1p((240 - df[t] + 0.5) / (df[t] + 0.5)) if df[t] else 0.0 for t in asked.terms.tolist()])
+    block = search.Asked(asked, idf, 6)
+    for b in bags:
+        block.meet(search.ShardIndex(b, mean, 6))
+    got = {q: [(int(d), round(float(s), 6)) for d, s in zip(block.found[i], block.scores[i], strict=True) if s > 0] for i, q in enumerate(queries)}
+    assert got == bm25(texts, queries, 6)
+    assert block.read < 0.6 * block.met
 
 
 def test_pipeline_stages(spark):

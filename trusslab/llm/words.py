@@ -33,7 +33,7 @@ _KEPT: dict[int, np.ndarray] = {}
 
 def _powers(base: int, n: int) -> np.ndarray:
     """base**0, base**1, ... modulo 2**64; kept for later pieces."""
-    if len(_KEPT.get(base, ())) < n:
+    if base not in _KEPT or len(_KEPT[base]) < n:
         out = np.full(max(n, PIECE_BYTES + 1), base, np.uint64)
         out[0] = 1
         _KEPT[base] = np.cumprod(out, dtype=np.uint64)
@@ -118,3 +118,26 @@ def pieces(texts: pa.Array) -> Iterator[tuple[int, int]]:
         size += int(x)
     if start < len(sizes):
         yield start, len(sizes)
+
+
+def packed(table: pa.Table) -> bytes:
+    """A table as compressed bytes, so that it travels as one value."""
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as writer:
+        writer.write_table(table)
+    return sink.getvalue().to_pybytes()
+
+
+def unpacked(blob: bytes) -> pa.Table:
+    with pa.ipc.open_stream(pa.BufferReader(blob)) as reader:
+        return reader.read_all()
+
+
+def bundled(**arrays: np.ndarray) -> bytes:
+    """Arrays of any lengths as compressed bytes."""
+    return packed(pa.table({n: pa.LargeListArray.from_arrays(pa.array([0, len(x)], pa.int64()), pa.array(x)) for n, x in arrays.items()}))
+
+
+def unbundled(blob: bytes) -> dict[str, np.ndarray]:
+    table = unpacked(blob)
+    return {n: table[n].chunk(0).values.to_numpy() for n in table.column_names}
