@@ -15,14 +15,15 @@ from pyspark.sql import types as T
 
 from trusslab.llm.shared import shipped, staged
 from trusslab.plans.staging import discard
-from trusslab.llm.words import BASES, Words, pieces, windows
+from trusslab.llm.words import BASES, Words, packed, pieces, unpacked, windows
 
 WINDOW = 13
 #: A window's fingerprint is the least hash of its k-word parts, so two equal windows have equal fingerprints, and
 #: neighbouring windows mostly share one: about one in five is new.
 PART = 5
-#: Neighbouring doc_ids that are worked on together.
-CHUNK = 256
+#: Neighbouring doc_ids that are worked on together: 2**CHUNK_BITS.
+CHUNK_BITS = 8
+CHUNK = 1 << CHUNK_BITS
 #: Runs of one level that are compacted into one of the next.
 FANOUT = 4
 #: Batches that the registered query appends one after the other.
@@ -53,7 +54,7 @@ NOWHERE = -(1 << 60)
 
 def _chunk(doc_id: Column) -> Column:
     """Number of the chunk; documents without a doc_id have one of their own."""
-    return F.coalesce(F.floor(doc_id / F.lit(CHUNK)), F.lit(NOWHERE)).cast("long")
+    return F.coalesce(F.shiftright(doc_id, CHUNK_BITS), F.lit(NOWHERE)).cast("long")
 
 
 def _freed(spark: SparkSession) -> None:
@@ -124,6 +125,8 @@ def _marked(batch: DataFrame, window: int) -> DataFrame:
             texts, docs = batch.column("text"), batch.column("doc_id").to_numpy()
             for a, b in pieces(texts):
                 marks, first = fingerprints(Words(texts.slice(a, b - a)), window)
+                if not len(marks):
+                    continue
                 ids = np.repeat(docs[a:b], np.diff(first))
                 fresh = np.append(True, (marks[1:] != marks[:-1]) | (ids[1:] != ids[:-1]))[: len(marks)]
                 marks, ids = marks[fresh], ids[fresh]
@@ -158,18 +161,6 @@ def _pieces_of(words: Words, i: int, kept: np.ndarray | None = None) -> list[byt
 ROWS = T.StructType([T.StructField("kind", T.IntegerType()), *[T.StructField(n, LONG) for n in ("chunk", "seq", "doc_id", "n_words")], T.StructField("kept_sha256", TEXT), T.StructField("packed", BLOB), T.StructField("bucket", LONG), T.StructField("hashes", BLOB), T.StructField("least", BLOB)])
 
 
-def _packed(table: pa.Table) -> bytes:
-    sink = pa.BufferOutputStream()
-    with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as writer:
-        writer.write_table(table)
-    return sink.getvalue().to_pybytes()
-
-
-def _unpacked(blob: bytes) -> pa.Table:
-    with pa.ipc.open_stream(pa.BufferReader(blob)) as reader:
-        return reader.read_all()
-
-
 def _ranges(at: np.ndarray) -> bytes:
     """Ascending numbers as starts and lengths of their runs."""
     cuts = np.flatnonzero(np.append(True, np.diff(at) != 1))
@@ -203,7 +194,7 @@ def _bundled(docs: DataFrame) -> DataFrame:
             order = np.argsort(chunk, kind="stable")
             cuts = np.flatnonzero(np.append(True, np.diff(chunk[order]) != 0)[: len(order)])
             table = pa.Table.from_batches([batch]).take(pa.array(order))
-            blobs = [_packed(table.slice(a, b - a)) for a, b in zip(cuts, np.append(cuts[1:], len(order)), strict=True)]
+            blobs = [packed(table.slice(a, b - a)) for a, b in zip(cuts, np.append(cuts[1:], len(order)), strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(chunk[order][cuts]), pa.array(blobs, pa.binary())], ["chunk", "packed"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "chunk long, packed binary")
@@ -220,7 +211,7 @@ def _candidates(shift: int, window: int):
         rows: list[tuple] = []
         if docs.num_rows:
             chunk = docs["chunk"][0].as_py()
-            docs = pa.concat_tables(_unpacked(x) for x in docs["packed"].to_pylist())
+            docs = pa.concat_tables(unpacked(x) for x in docs["packed"].to_pylist())
             docs = docs.take(pa.array(np.argsort(docs["doc_id"].combine_chunks().fill_null(0).to_numpy(), kind="stable")))
             ids, texts = docs["doc_id"].combine_chunks().fill_null(0).to_numpy(), pa.concat_arrays(docs["text"].chunks)
             names = docs["doc_id"].to_pylist()
@@ -250,14 +241,14 @@ def _candidates(shift: int, window: int):
             if held:
                 f, s, least, code = _unique(np.concatenate(firsts), np.concatenate(seconds), np.concatenate(owners))
                 edges = np.cumsum([0, *(len(x) for _, _, x in held)])
-                packed = {
+                kept = {
                     "doc_id": pa.array([names[seq] for seq, _, _ in held], pa.int64()),
                     "n_words": pa.array([n for _, n, _ in held], pa.int64()),
                     "text": texts.take(pa.array([seq for seq, _, _ in held])),
                     "at": pa.array([_ranges(x) for _, _, x in held], pa.binary()),
                     "code": pa.array([code[x:y].astype("<i4").tobytes() for x, y in zip(edges[:-1], edges[1:], strict=True)], pa.binary()),
                 }
-                rows.append((1, chunk, 0, None, None, None, _packed(pa.table(packed)), None, None, None))
+                rows.append((1, chunk, 0, None, None, None, packed(pa.table(kept)), None, None, None))
                 bucket = (f >> np.uint64(shift)).astype(np.int64) if shift < 64 else np.zeros(len(f), np.int64)
                 cuts = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
                 short, offset = (s >> np.uint64(32)).astype("<u4"), (least - chunk * CHUNK).astype(np.uint8)
@@ -295,7 +286,7 @@ def _removed(window: int):
             told = verdicts.take(pa.array(order))
             bits = [np.unpackbits(np.frombuffer(b, np.uint8), count=n).astype(bool) for b, n in zip(told["bits"].to_pylist(), told["n"].to_pylist(), strict=True)]
             earlier, least = np.concatenate(bits), np.concatenate([c * CHUNK + np.frombuffer(x, np.uint8).astype(np.int64) for c, x in zip(told["chunk"].to_pylist(), told["least"].to_pylist(), strict=True)])
-            docs = _unpacked(docs["packed"][0].as_py())
+            docs = unpacked(docs["packed"][0].as_py())
             for doc, n, text, at, code in zip(*(docs[c].to_pylist() for c in ("doc_id", "n_words", "text", "at", "code")), strict=True):
                 at, code = _unranged(at), np.frombuffer(code, "<i4")
                 gone = at[earlier[code] | (least[code] < doc)]
@@ -315,7 +306,7 @@ def batches_of(docs: DataFrame, count: int) -> list[DataFrame]:
     if low is None:
         return [docs]
     edges = [low + (high - low + 1) * i // count for i in range(count + 1)]
-    return [docs.filter((F.col("doc_id") >= a) & (F.col("doc_id") < b)) for a, b in zip(edges[:-1], edges[1:], strict=True) if a < b]
+    return [docs.filter(F.col("doc_id").between(a, b - 1)) for a, b in zip(edges[:-1], edges[1:], strict=True) if a < b]
 
 
 def without_repeats(docs: DataFrame, window: int = WINDOW, batches: int = BATCHES) -> DataFrame:
