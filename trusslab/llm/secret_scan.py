@@ -16,6 +16,8 @@ LOOSE_DIGITS, LOOSE_LETTERS = 4, 4
 #: A value with so many owners is a copied example, not a credential.
 COPIED_OWNERS = 3
 BLOCK = 256
+#: Tasks that the occurrences of one value are dealt over, so that a value in a third of all documents is not one task's.
+SALTS = 32
 
 
 def _let(value: Column, use) -> Column:
@@ -101,9 +103,9 @@ def scan(docs: DataFrame, repository: Column | None = None, owner: Column | None
     Null or empty text: no spans. Repeated rows give equal results. Empty table: empty result.
     """
     found = candidates(docs, repository if repository is not None else F.concat_ws("/", F.col("source"), F.col("lang")), owner if owner is not None else F.col("source"))
-    spread = ownership(found)
-    each = found.select("row", F.explode("spans").alias("span")).withColumn("hash", F.col("span.hash"))
-    judged = each.join(spread, "hash").withColumn("live", F.col("n_owners") < copied_owners)
+    spread = ownership(found).select("hash", "n_owners", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    each = found.select("row", F.explode("spans").alias("span")).withColumn("hash", F.col("span.hash")).withColumn("salt", F.pmod(F.xxhash64("row"), F.lit(SALTS)).cast("int"))
+    judged = each.join(spread, ["hash", "salt"]).withColumn("live", F.col("n_owners") < copied_owners)
     kept = judged.filter((F.col("span.rank") < len(KINDS)) | F.col("live"))
     marks = kept.groupBy("row").agg(F.array_sort(F.collect_list(F.struct(F.col("span.start").alias("start"), F.col("span.rank").alias("rank"), F.col("span.kind").alias("kind"), F.col("span.end").alias("end"), F.col("live"), F.col("n_owners")))).alias("marks"))
     none = F.array().cast(dict(marks.dtypes)["marks"])
