@@ -175,6 +175,36 @@ def test_passages_equal_brute_force(spark, corpus):
     assert passages.without_repeats(docs.limit(0)).count() == 0
 
 
+SMALL = [(1, ""), (2, None), (3, " \n"), (4, "a b c"), (4, "a b c"), (5, "a b c"), (None, "a b c"), (None, "x y"), (None, None), (7, "x y z")]
+
+
+def apart(spark, rows):
+    """Each row in a partition of its own, so that workers meet empty texts first."""
+    return spark.createDataFrame(rows, "doc_id long, text string").withColumn("class_id", F.lit("clash")).repartition(len(rows), "doc_id", "text")
+
+
+def test_passages_of_short_texts_and_of_none(spark):
+    for rows in (SMALL, SMALL[:3], [(None, "a " * 20)], [(2**63 - 1, "a"), (-(2**63), None)]):
+        got = passages.without_repeats(apart(spark, rows)).collect()
+        assert sorted((r["doc_id"] or 0, r["n_words"]) for r in got) == sorted((i or 0, len(words_of(t))) for i, t in rows) and not any(r["n_removed"] for r in got)
+
+
+def test_passages_of_great_doc_ids(spark):
+    text = " ".join(f"w{i}" for i in range(20))
+    rows = [(sign * (2**62 + i), text) for sign in (1, -1) for i in (255, 300, 7)]
+    got = {r["doc_id"]: r["n_removed"] for r in passages.without_repeats(spark.createDataFrame(rows, "doc_id long, text string"), batches=3).collect()}
+    assert got == {i: 0 if i == -(2**62) - 300 else 20 for i, _ in rows}
+
+
+def test_near_classes_give_a_row_a_document(spark):
+    got = bagminhash.near_classes(apart(spark, SMALL)).collect()
+    classes = {1: 1, 2: 1, 3: 3, 4: 4, 5: 4, 7: 7}
+    assert sorted((r["doc_id"], r["class_id"]) for r in got if r["doc_id"]) == [(i, classes[i]) for i, _ in sorted((x for x in SMALL if x[0]), key=lambda x: x[0])]
+    assert sorted((r["class_id"] or 0, r["copies_of"] or 0) for r in got if r["doc_id"] is None) == [(0, 0), (1, 1), (4, 4)]
+    assert bagminhash.near_classes(apart(spark, SMALL[:3])).count() == 3
+    assert bagminhash.near_classes(apart(spark, SMALL).limit(0)).count() == 0
+
+
 def test_index_compacts(spark, corpus):
     index = passages.WindowIndex(spark, fanout=2)
     read = frame(spark, corpus).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))

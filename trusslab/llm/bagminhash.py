@@ -87,9 +87,15 @@ def weighted_jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.n
     return float(shared / whole) if whole else 1.0
 
 
+def _read(docs: DataFrame) -> DataFrame:
+    """doc_id, vertex, text. The vertex is the doc_id, or a hash of the text of a document without one."""
+    text = F.coalesce("text", F.lit(""))
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.xxhash64(text)).alias("vertex"), text.alias("text"))
+
+
 def _signed(docs: DataFrame, k: int) -> DataFrame:
-    """A staged row a document: doc_id, copy (hash of its whole text), shingles (how many), keys (one a band; none without words)."""
-    kind = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("copy", T.BinaryType()), T.StructField("shingles", T.LongType()), T.StructField("keys", T.ArrayType(T.LongType()))])
+    """A staged row a document: doc_id, vertex (its number in graphs of links), copy (hash of its whole text), shingles (how many), keys (one a band; none without words)."""
+    kind = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("vertex", T.LongType()), T.StructField("copy", T.BinaryType()), T.StructField("shingles", T.LongType()), T.StructField("keys", T.ArrayType(T.LongType()))])
 
     def run(batches):
         for batch in batches:
@@ -105,9 +111,9 @@ def _signed(docs: DataFrame, k: int) -> DataFrame:
                 offsets = np.append(0, np.cumsum(np.where(held, BANDS, 0))).astype(np.int32)
                 sums = np.append(0, np.cumsum(counts))
                 copies = [hashlib.blake2b(x or b"", digest_size=16).digest() for x in part.cast(pa.binary()).to_pylist()]
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, b - a), pa.array(copies, pa.binary()), pa.array(sums[bounds[1:]] - sums[bounds[:-1]], pa.int64()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys[held].reshape(-1).view(np.int64)))], kind.names)
+                yield pa.RecordBatch.from_arrays([*[batch.column(n).slice(a, b - a) for n in ("doc_id", "vertex")], pa.array(copies, pa.binary()), pa.array(sums[bounds[1:]] - sums[bounds[:-1]], pa.int64()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys[held].reshape(-1).view(np.int64)))], kind.names)
 
-    return staged(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, kind), "bags")
+    return staged(_read(docs).mapInArrow(run, kind), "bags")
 
 
 class Overlaps:
@@ -200,12 +206,13 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, similarity: float = SIMILARI
     classes of copies first, so only one text of each goes further. Texts that share bands, directly or over others,
     form a cluster; a cluster is cut into blocks of a bounded number of texts and shingles, and each pair of blocks is verified in full, so
     no candidate is left out and no pair of texts is ever a row. A text of fewer than k words is one shingle;
-    texts without words are alike only if equal; null texts count as empty. A doc_id that repeats counts once for each of
-    its texts and gets the least class. Empty table: empty result.
+    texts without words are alike only if equal; null texts count as empty. Every row of docs gives a row. Texts of
+    one doc_id are of one class. Documents without a doc_id join classes by their text, and have class null where no member has a
+    doc_id. Empty table: empty result.
     """
     shipped(docs.sparkSession)
     signed = _signed(docs, k)
-    firsts = staged(signed.groupBy("copy").agg(F.min("doc_id").alias("first"), F.max("shingles").alias("shingles"), F.first("keys").alias("keys")), "bag-firsts")
+    firsts = staged(signed.groupBy("copy").agg(F.min("vertex").alias("first"), F.min("doc_id").alias("copies_of"), F.max("shingles").alias("shingles"), F.first("keys").alias("keys")), "bag-firsts")
     entries = firsts.select(F.col("first").alias("doc"), F.explode("keys").alias("key"))
     heads = entries.groupBy("key").agg(F.min("doc").alias("head"), F.max("doc").alias("tail")).filter("head < tail").select("key", "head")
     clusters = staged(components(entries.join(heads, "key").filter("doc <> head").select(F.col("head").alias("src"), F.col("doc").alias("dst"))), "bag-clusters")
@@ -214,11 +221,12 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, similarity: float = SIMILARI
     block = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
     dealt = clusters.withColumnRenamed("vertex", "doc_id").join(sizes, "group").withColumn("block", block).withColumn("x", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select(F.col("group").alias("cluster"), F.least("block", "x").alias("p"), F.greatest("block", "x").alias("q"), "block", "doc_id")
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    texts = _read(docs).select(F.col("vertex").alias("doc_id"), "text")
     links = staged(_links(dealt.join(texts, "doc_id"), k, similarity), "bag-links")
     classes = components(links)
-    roots = firsts.join(classes.select(F.col("vertex").alias("first"), "group"), "first", "left").select("copy", "first", F.coalesce("group", "first").alias("class_id"))
-    return signed.select("doc_id", "copy").join(roots, "copy").groupBy("doc_id").agg(F.min("class_id").alias("class_id"), F.min("first").alias("copies_of"))
+    grouped = firsts.join(classes.select(F.col("vertex").alias("first"), "group"), "first", "left").select("copy", "copies_of", F.coalesce("group", "first").alias("group"))
+    roots = grouped.join(grouped.groupBy("group").agg(F.min("copies_of").alias("class_id")), "group").select("copy", "class_id", "copies_of")
+    return signed.select("doc_id", "copy").join(roots, "copy").select("doc_id", "class_id", "copies_of")
 
 
 def one_of_each(docs: DataFrame, k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
