@@ -192,10 +192,35 @@ def test_streams_equal_batches(spark, tmp_path):
     batch = [(r["src"], r["dst"]) for r in st.window_edges(st.windowed(events, "10 minutes")).collect()]
     assert sorted(got) == sorted(batch) == [(1, 2), (1, 2), (1, 3), (2, 3), (4, 5)]
     trusses = []
-    st.stream_windowed_truss(stream, 3, lambda df, i: trusses.extend(map(tuple, df.collect())), "10 minutes", "1 minute", str(tmp_path / "d")).awaitTermination()
+    st.stream_windowed_truss(stream, 3, lambda df, i: trusses.extend(map(tuple, df.drop("start").collect())), "10 minutes", "1 minute", str(tmp_path / "d")).awaitTermination()
     assert sorted(trusses) == [(1, 2, 1), (1, 3, 1), (2, 3, 1)]
 
 
+def test_windows_are_peeled_apart(spark):
+    from trusslab.streaming import edges as st
+
+    rows_ = [("a", 1, 2), ("a", 2, 3), ("b", 1, 3), ("b", 5, 6), ("c", 1, 2), ("c", 2, 3), ("c", 1, 3), ("c", 3, 4)]
+    got = st.window_trusses(spark.createDataFrame(rows_, "start string, src long, dst long"), 3).collect()
+    assert sorted(map(tuple, got)) == [("c", 1, 2, 1), ("c", 1, 3, 1), ("c", 2, 3, 1)]
+
+
+def test_time_limit_gives_a_dash(spark):
+    from trusslab.measure.runs import timed
+
+    slow = F.udf(lambda x: __import__("time").sleep(5) or x, "long")
+    edges = spark.createDataFrame([(1, 2)], "src long, dst long")
+    assert timed(edges, lambda e, rounds: e.withColumn("x", slow("src")), timeout_s=1)[0] is None
+
+
+def test_approximate_degrees_are_near(spark):
+    from trusslab.operators import graph_ops
+
+    pairs = spark.range(30_000).select((F.col("id") % 3).alias("a"), F.floor(F.col("id") / 7).alias("b"))
+    exact = {r["a"]: r["n"] for r in pairs.groupBy("a").agg(F.countDistinct("b").alias("n")).collect()}
+    got = {r["a"]: r["degree"] for r in graph_ops.approx_degree(pairs, "a", "b", 0.02).collect()}
+    assert got.keys() == exact.keys() and all(abs(got[a] - n) <= 4 * 0.02 * n for a, n in exact.items())
+
+
 def test_sql_surface(spark):
     from trusslab.plans import sql_surface
 

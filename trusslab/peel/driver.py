@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from trusslab.graph.canonical import canonical_edges, degrees, symmetric
 from trusslab.graph.schema import ROUNDS, require_k
+from trusslab.plans.planner import choose_kernel, graph_stats
 from trusslab.plans.staging import staged
 from trusslab.support.dispatch import kernel as kernel_named
 from trusslab.support.masked import masked_counts
@@ -137,12 +138,13 @@ def k_truss(edges: DataFrame, k: int, kernel: str = "row_credit_join", schedule:
     schedule: jacobi (a round sees the graph it began with), in_place (slices see earlier removals) or
     frontier (removals are taken off, not recounted). packing: row, or none for the ablation. prefilter:
     "core" first drops vertices outside the (k - 1)-core. k = 2 keeps every edge, also of support 0.
-    canonical: edges are src < dst and unique already. The result is staged.
+    canonical: edges are src < dst and unique already. kernel: a name of support.dispatch, or auto, which
+    takes what the planner chooses from one pass of degree statistics. The result is staged.
     """
     require_k(k)
     rounds = rounds if rounds is not None else Rounds()
-    count = kernel_named(kernel)
     edges = staged(edges.select("src", "dst") if canonical else canonical_edges(edges), "truss")
+    count = kernel_named(choose_kernel(graph_stats(edges)) if kernel == "auto" else kernel)
     if prefilter == "core":
         edges = k_core(edges, k - 1, max_rounds)
     elif prefilter is not None:
@@ -161,5 +163,11 @@ def k_truss(edges: DataFrame, k: int, kernel: str = "row_credit_join", schedule:
 
 
 def baseline_serial(edges: DataFrame, k: int, rounds: Rounds | None = None) -> DataFrame:
-    """The incidence kernel on one partition: no parallelism."""
-    return k_truss(edges.coalesce(1), k, kernel="incidence", rounds=rounds)
+    """The incidence kernel on one task after the other: every shuffle has one partition, so nothing runs in parallel."""
+    conf = edges.sparkSession.conf
+    before = conf.get("spark.sql.shuffle.partitions")
+    conf.set("spark.sql.shuffle.partitions", "1")
+    try:  # rounds are staged, so all work is done before the setting returns
+        return k_truss(staged(edges.coalesce(1), "serial"), k, kernel="incidence", rounds=rounds)
+    finally:
+        conf.set("spark.sql.shuffle.partitions", before)

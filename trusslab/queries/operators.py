@@ -201,18 +201,20 @@ def op_join_asof(spark, sf_dir):
 
 def _custs(spark, sf_dir):
     customers = read_table(spark, sf_dir, "customer", ["c_custkey"])
-    orders = read_table(spark, sf_dir, "orders", ["o_custkey", "o_orderkey"]).select(F.col("o_custkey").alias("src"), F.col("o_orderkey").alias("dst")).filter("dst % 3 = 0")
-    return customers, orders.select((F.col("src") * 2).alias("src"), (F.col("dst") * 2 + 1).alias("dst"))
+    orders = read_table(spark, sf_dir, "orders", ["o_custkey", "o_orderkey", "o_orderpriority"]).filter(F.col("o_orderpriority") == "1-URGENT")
+    return customers, orders.select(F.col("o_custkey").alias("src"), F.col("o_orderkey").alias("dst")).select((F.col("src") * 2).alias("src"), (F.col("dst") * 2 + 1).alias("dst"))
 
 
-@op("SELECT 2 * c_custkey AS v FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderkey % 3 = 0)")
+@op("SELECT 2 * c_custkey AS v FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT')")
 def op_join_semi(spark, sf_dir):
+    """Customers with an urgent order."""
     customers, edges = _custs(spark, sf_dir)
     return graph_ops.having_edge(customers.select((F.col("c_custkey") * 2).alias("v")), edges, "v")
 
 
-@op("SELECT 2 * c_custkey AS v FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderkey % 3 = 0)")
+@op("SELECT 2 * c_custkey AS v FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT')")
 def op_join_anti(spark, sf_dir):
+    """Customers without an urgent order."""
     customers, edges = _custs(spark, sf_dir)
     return graph_ops.without_edge(customers.select((F.col("c_custkey") * 2).alias("v")), edges, "v")
 

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from trusslab.graph.from_tables import GRAPHS
 from trusslab.graph.layout import to_rows
 from trusslab.measure import counters, runs
+from trusslab.measure.measured import MEASURED
 from trusslab.peel.driver import Rounds, baseline_serial, k_truss
 from trusslab.peel.filter import narrow_support, support_plus_two
 from trusslab.plans.planner import wedge_counts
@@ -52,11 +53,6 @@ SUPPORTS: dict[str, tuple[str, Callable[[DataFrame], DataFrame]]] = {
 for _name, (_graph, _use) in SUPPORTS.items():
     add(_name, _over(_graph, _use), sql.support(_graph))
 
-add(
-    "support_bruteforce_embed",
-    _over("embed_cos", lambda e: baselines.support_bruteforce(e.filter("src < 120 and dst < 120"))),
-    sql.support("embed_cos").replace("WHERE c >= 0.3", "WHERE c >= 0.3 AND src < 120 AND dst < 120", 1),
-)
 add(
     "support_quadrants_copart",
     _over("copart", lambda e: blocked.support_quadrants(e, 1000)),
@@ -130,7 +126,7 @@ for _name, _graph, _k in (
     ("ktruss_kmax_copart", "copart", 13),
     ("ktruss_kmax_tripartite", "tripartite", 8),
 ):
-    _options = {"schedule": "frontier", "kernel": "row_credit_max"} if _name == "ktruss_kmax_tripartite" else {"kernel": "row_credit_max"} if _graph == "tripartite" else {}
+    _options = {"schedule": "frontier", "kernel": "auto"} if _name == "ktruss_kmax_tripartite" else {"kernel": "auto"}
     add(_name, _over(_graph, lambda e, k=_k, o=_options: k_truss(e, k, canonical=True, **o)), sql.peel(_graph, _k))
 add("ktruss2_star", _over("fk_star", lambda e: k_truss(e, 2)), sql.support("fk_star"))
 for _name, _options in {
@@ -205,21 +201,8 @@ def rounds_table(spark: SparkSession, sf_dir: str) -> DataFrame:
 ROUNDS_SQL = sql.peel("cosupp", 4, ", n AS (SELECT it, count(*)::BIGINT AS n FROM p GROUP BY it) SELECT (it + 1)::BIGINT AS round, n AS edges_in, (n - coalesce(lead(n) OVER (ORDER BY it), n))::BIGINT AS removed FROM n")
 add("rounds_cosupp", rounds_table, ROUNDS_SQL)
 
-#: Fixed runs for the summaries: workload, graph, kernel, variant, k, threads, rounds, edges, swept, millis.
-RUN_ROWS = [
-    ("w1", "small_a", "row_credit", "chunk128", 5, 16, 3, 40_000, 110_000, 12.5),
-    ("w1", "small_a", "row_credit", "chunk1024", 5, 16, 3, 40_000, 110_000, 14.0),
-    ("w1", "small_a", "row_credit", "one", 5, 1, 3, 40_000, 110_000, 100.0),
-    ("w1", "small_a", "framework", "bsp", 5, 16, 4, 40_000, 140_000, 250.0),
-    ("w1", "small_a", "framework", "jacobi", 5, 16, 3, 40_000, 110_000, 200.0),
-    ("w1", "large_b", "row_credit", "chunk128", 9, 16, 8, 2_000_000, 9_000_000, 500.0),
-    ("w1", "large_b", "row_credit", "one", 9, 1, 8, 2_000_000, 9_000_000, 4000.0),
-    ("w1", "large_b", "framework", "bsp", 9, 16, 9, 2_000_000, 9_500_000, 1250.0),
-    ("w1", "large_c", "row_credit", "chunk128", 4, 16, 2, 5_000_000, 9_900_000, 1600.0),
-    ("w1", "large_c", "framework", "bsp", 4, 16, 2, 5_000_000, 9_900_000, 800.0),
-    ("w1", "large_d", "row_credit", "chunk128", 4, 16, 2, 7_000_000, 13_900_000, 900.0),
-    ("w1", "large_d", "framework", "bsp", 4, 16, 2, 7_000_000, 13_900_000, None),
-]
+#: Measured runs (experiments.py): workload, graph, kernel, variant, k, threads, rounds, edges, swept, millis.
+RUN_ROWS = MEASURED
 _RUNS = "r(workload, graph, kernel, variant, k, threads, rounds, edges, swept, millis) AS (VALUES " + ", ".join("(" + ", ".join("NULL" if v is None else f"'{v}'" if isinstance(v, str) else repr(v) for v in row) + ")" for row in RUN_ROWS) + ")"
 
 

@@ -11,6 +11,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from pyspark.sql.types import LongType, StructField, StructType
 
 from trusslab.peel.driver import k_truss
+from trusslab.plans.staging import staged
 
 DEGREES = StructType([StructField("user_id", LongType()), StructField("n_events", LongType())])
 
@@ -51,11 +52,27 @@ def stream_edges(events: DataFrame, sink: Callable[[DataFrame, int], None], widt
     return (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
 
 
+def window_trusses(edges: DataFrame, k: int) -> DataFrame:
+    """(start, src, dst, support) of each window's own k-truss. edges: (start, src, dst).
+
+    A user in a window is a vertex of its own, so one peel serves all windows and no triangle crosses them.
+    """
+    edges = staged(edges.select("start", "src", "dst").distinct(), "window-edges")
+    ends = edges.select("start", F.explode(F.array("src", "dst")).alias("user")).distinct()
+    named = staged(ends.withColumn("vertex", F.monotonically_increasing_id()), "window-vertices")
+    name = lambda user, vertex: named.select("start", F.col("user").alias(user), F.col("vertex").alias(vertex))
+    kept = k_truss(edges.join(name("src", "a"), ["start", "src"]).join(name("dst", "b"), ["start", "dst"]).select(F.col("a").alias("src"), F.col("b").alias("dst")), k)
+    first, last = named.select(F.col("vertex").alias("a"), "start", F.col("user").alias("x")), named.select(F.col("vertex").alias("b"), F.col("user").alias("y"))
+    met = kept.withColumnsRenamed({"src": "a", "dst": "b"}).join(first, "a").join(last, "b")
+    return met.select("start", F.least("x", "y").alias("src"), F.greatest("x", "y").alias("dst"), "support")
+
+
 def stream_windowed_truss(events: DataFrame, k: int, sink: Callable[[DataFrame, int], None], width: str, watermark: str = "10 minutes", checkpoint: str | None = None):
-    """The k-truss of the contacts of each batch of closed windows; recomputed, as peeling does not grow with the graph."""
+    """(start, src, dst, support): the k-truss of the contacts of each closed window, however many close in a batch;
+    recomputed, as peeling does not grow with the graph."""
 
     def peeled(edges: DataFrame, batch: int) -> None:
-        sink(k_truss(edges.select("src", "dst").distinct(), k), batch)
+        sink(window_trusses(edges, k), batch)
 
     return stream_edges(events, peeled, width, watermark=watermark, checkpoint=checkpoint)
 

@@ -2,25 +2,26 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trusslab.graph.canonical import symmetric, vertices
-from trusslab.graph.layout import pack_edge, to_rows, unpack_edge
+from trusslab.graph.layout import to_rows
+from trusslab.measure.counters import layout_bytes
 from trusslab.support.credits import three_credits, with_zeros
 
 
 def incidence(edges: DataFrame) -> DataFrame:
-    """(eid, vertex): two rows an edge; eid packs both ends, which must lie in [0, 2**31)."""
-    return edges.select(pack_edge(F.col("src"), F.col("dst")).alias("eid"), "src", "dst").select("eid", F.explode(F.array("src", "dst")).alias("vertex"))
+    """(src, dst, vertex): two rows an edge, which its ends name."""
+    return edges.select("src", "dst", F.explode(F.array("src", "dst")).alias("vertex"))
 
 
 def support_incidence(edges: DataFrame) -> DataFrame:
     """Edge-by-vertex times adjacency: a vertex that both ends of an edge reach closes a triangle. Needs a second copy of the graph."""
-    reached = incidence(edges).join(symmetric(edges).select(F.col("src").alias("vertex"), F.col("dst").alias("w")), "vertex").groupBy("eid", "w").agg(F.count(F.lit(1)).alias("n"))
-    counted = reached.filter("n = 2").groupBy("eid").agg(F.count(F.lit(1)).alias("credit"))
-    src, dst = unpack_edge(F.col("eid"))
-    return with_zeros(edges, counted.select(src.alias("src"), dst.alias("dst"), "credit"))
+    reached = incidence(edges).join(symmetric(edges).select(F.col("src").alias("vertex"), F.col("dst").alias("w")), "vertex").groupBy("src", "dst", "w").agg(F.count(F.lit(1)).alias("n"))
+    return with_zeros(edges, reached.filter("n = 2").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("credit")))
 
 
 def support_vertex_messages(edges: DataFrame) -> DataFrame:
@@ -40,6 +41,15 @@ def support_bruteforce(edges: DataFrame) -> DataFrame:
     return with_zeros(edges, three_credits(triples.select("a", "b", "c")))
 
 
+def replication_bytes(edges: DataFrame) -> list[tuple[str, int, float]]:
+    """(format, bytes as Parquet, seconds to build) of the formats that the formulations keep; the last needs the two before it."""
+    found = []
+    for name, df in (("upper triangle", edges.select("src", "dst")), ("adjacency", symmetric(edges)), ("incidence", incidence(edges))):
+        began = time.time()
+        found.append((name, layout_bytes(df, name.replace(" ", "-")), round(time.time() - began, 3)))
+    return [*found, ("adjacency and incidence", found[1][1] + found[2][1], round(found[1][2] + found[2][2], 3))]
+
+
 def replication_cost(edges: DataFrame) -> DataFrame:
     """Rows of one and of both formats: (format, n_rows)."""
     n = edges.agg(F.count(F.lit(1)).alias("n"))
