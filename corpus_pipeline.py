@@ -37,7 +37,7 @@ def to_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("toxicity", drop_toxic), ("near_copies", drop_near_copies), ("secrets", blank_secrets), ("mixture", mix_sources), ("tokens", to_tokens)]
 
-#: Models, signatures and merges are not SQL; tests hold the stages against brute force.
+#: Models, signatures and merges are not SQL; tests hold the operators of the stages against brute force.
 ORACLE_SQL = None
 
 
