@@ -75,3 +75,36 @@ def test_moved_halves_of_short_texts(spark):
 def test_registered_fingerprints_fill_all_permutations(spark):
     got = om.fingerprints(spark.createDataFrame([(1, "one two three four five"), (2, "six seven eight nine"), (3, "")], "doc_id long, text string")).collect()
     assert {r["doc_id"]: len(r["fingerprint"]) for r in got} == {1: 64 * 6, 2: 64 * 6, 3: 0}
+
+
+def next_of(rows):
+    """doc_id and text of the row after each, by doc_id (null first), as a bag."""
+    ordered = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0))
+    return sorted((str(a), str(b[0]), b[1]) for a, b in zip([r[0] for r in ordered], ordered[1:] + ordered[:1]))
+
+
+def test_far_doc_ids_leave_cells_small(spark):
+    rows = [(i, f"text {i}") for i in range(4000)] + [(1 << 60, "far"), (-(1 << 62), "below"), ((1 << 62) + 5, "above")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    keys = docs.select("doc_id", F.xxhash64("text").alias("__tl_hash"))
+    cells = om._placed(keys, om._cut(keys, om.CELL_ROWS)).groupBy("__tl_cell").count()
+    assert cells.agg(F.max("count")).first()[0] <= 2 * om.CELL_ROWS
+    got = om.with_next(docs, []).select("doc_id", "next").collect()
+    assert sorted((str(r["doc_id"]), str(dict(rows_of(rows))[r["next"]["text"]]), r["next"]["text"]) for r in got) == next_of(rows)
+
+
+def rows_of(rows):
+    return [(text, i) for i, text in rows]
+
+
+def test_many_rows_without_or_of_one_doc_id(spark):
+    rows = [(None, f"null {i}") for i in range(1500)] + [(7, f"seven {i}") for i in range(1500)] + [(7, "same")] * 700 + [(9, "nine")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    keys = docs.select("doc_id", F.xxhash64("text").alias("__tl_hash"))
+    cells = om._placed(keys, om._cut(keys, om.CELL_ROWS)).groupBy("__tl_cell").count()
+    assert cells.agg(F.max("count")).first()[0] <= 700 + 2 * om.CELL_ROWS
+    got = om.with_next(docs, []).collect()
+    assert sorted(r["text"] for r in got) == sorted(t for _, t in rows) == sorted(r["next"]["text"] for r in got)
+    last = [r for r in got if r["doc_id"] == 9]
+    assert last[0]["next"]["text"].startswith("null") and sum(r["next"]["text"] == "nine" for r in got) == 1
+    assert sum(r["next"]["text"] == "same" and r["text"] != "same" for r in got) == 1

@@ -7,6 +7,8 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from trusslab.llm.shared import staged
+
 #: Pieces of text that k-mers are made of: up to 8 letters or digits, or one other visible character.
 PIECE = r"[\p{L}\p{M}\p{N}]{1,8}|\S"
 K, TUPLE = 3, 2
@@ -16,8 +18,8 @@ BIN_BITS = 6
 DRAWS, AGAIN, MOST_HITS = 10, 8, 8
 #: Poisson(1) as bounds of a 32-bit number: how many bounds lie at or below it is the number of draws.
 POISSON = [round(2**32 * sum(math.exp(-1) / math.factorial(i) for i in range(n + 1))) for n in range(MOST_HITS)]
-#: Rows a cell of the walk in order of doc_id aims at, and the most cells.
-CELL_ROWS, MOST_CELLS = 256, 1 << 20
+#: Rows a cell of the walk in order of doc_id aims at, the cells that many documents aim at, and the fewest parts of a cell that is cut.
+CELL_ROWS, MOST_CELLS, LEAST_PARTS = 256, 1 << 20, 16
 
 
 def _let(value: Column, use) -> Column:
@@ -164,28 +166,62 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(filled == 0, F.lit(1.0)).otherwise(F.size(F.array_intersect(a, b)) / filled)
 
 
+def _cut(keys: DataFrame, rows: int) -> list[DataFrame]:
+    """Tables (cell, by_id, low, width, parts, base) of the cells to cut, a table a level; keys: doc_id, hash.
+
+    Cell 0 holds the documents without a doc_id, cell 1 the others. A cell of more than 2 * rows documents is cut into equal widths of
+    doc_id, or of the hash where all have one doc_id, until none is left but copies of one row. So a far doc_id leaves
+    the others cut as finely as without it. A table has at most as many rows as there are documents / (2 * rows).
+    """
+    levels, base = [], 2
+    while True:
+        seen = _placed(keys, levels).groupBy("__tl_cell").agg(F.count(F.lit(1)).alias("n"), *[f(F.col(c).cast("double")).alias(f"{c}_{f.__name__}") for f in (F.min, F.max) for c in ("doc_id", "__tl_hash")])
+        by_id = F.coalesce(F.col("doc_id_min") < F.col("doc_id_max"), F.lit(False))
+        ends = [F.when(by_id, F.col(f"doc_id_{f}")).otherwise(F.col(f"__tl_hash_{f}")) for f in ("min", "max")]
+        parts = F.greatest(F.ceil(F.col("n") / rows), F.lit(LEAST_PARTS)).cast("long")
+        heavy = seen.filter(F.col("n") > 2 * rows).select("__tl_cell", by_id.alias("by_id"), ends[0].alias("low"), ((ends[1] - ends[0]) / parts).alias("width"), parts.alias("parts")).filter("width > 0")
+        before = F.sum("parts").over(Window.orderBy("__tl_cell")) - F.col("parts")
+        heavy = staged(heavy.withColumn("base", before + base), "next-cells")
+        added = heavy.agg(F.sum("parts")).first()[0]
+        if not added:
+            return levels
+        levels.append(heavy)
+        base += added
+
+
+def _placed(keys: DataFrame, levels: list[DataFrame]) -> DataFrame:
+    """keys (doc_id, __tl_hash and others) with __tl_cell."""
+    out = keys.withColumn("__tl_cell", F.col("doc_id").isNotNull().cast("long"))
+    for level in levels:
+        cut = F.broadcast(level.select("__tl_cell", *[F.col(c).alias(f"__tl_{c}") for c in ("by_id", "low", "width", "parts", "base")]))
+        value = F.when(F.col("__tl_by_id"), F.col("doc_id").cast("double")).otherwise(F.col("__tl_hash").cast("double"))
+        part = F.least(F.floor((value - F.col("__tl_low")) / F.col("__tl_width")), F.col("__tl_parts") - 1)
+        out = out.join(cut, "__tl_cell", "left").withColumn("__tl_cell", F.coalesce(F.col("__tl_base") + part, "__tl_cell")).select(*keys.columns, "__tl_cell")
+    return out
+
+
 def with_next(docs: DataFrame, carried: list[str]) -> DataFrame:
     """docs (doc_id, text and `carried` columns) with `next`, a struct of the text and carried columns of the following
     document by doc_id, null first, equal ones by a hash of the text; after the last comes the first.
 
-    Documents go to cells of neighbouring doc_ids, and the first of each cell also to the cell before,
-    so each text is shuffled once and no task sees more than a cell. The table of cells has at most
-    about MOST_CELLS rows, whatever the number of documents, so it may be broadcast.
+    Documents go to cells of neighbours in that order, and the first of each cell also to the cell before,
+    so each text is shuffled once and no task sees more than a few cells, however the doc_ids lie. The table of cells has at most
+    about LEAST_PARTS * MOST_CELLS rows, whatever the number of documents, so it may be broadcast.
     """
-    n, low, high = docs.agg(F.count(F.lit(1)), F.min("doc_id"), F.max("doc_id")).first()
-    cells = max(1, min(n // CELL_ROWS, MOST_CELLS))
-    width = max(1.0, float((high or 0) - (low or 0) + 1) / cells)
-    cell = F.when(F.col("doc_id").isNull(), F.lit(-1)).otherwise(F.floor((F.col("doc_id").cast("double") - float(low or 0)) / width)).cast("long")
-    placed = docs.withColumn("__tl_cell", cell)
-    every = Window.orderBy("__tl_cell")
-    edges = placed.groupBy("__tl_cell").agg(F.min("doc_id").alias("__tl_first"))
-    edges = edges.withColumn("__tl_before", F.coalesce(F.lag("__tl_cell").over(every), F.max("__tl_cell").over(Window.partitionBy())))
-    met = placed.join(F.broadcast(edges), "__tl_cell")
+    docs = docs.withColumn("__tl_hash", F.xxhash64("text"))
+    keys = staged(docs.select("doc_id", "__tl_hash"), "next-keys")
+    levels = _cut(keys, max(CELL_ROWS, keys.count() // MOST_CELLS))
+    every = Window.orderBy("__tl_first")
+    edges = _placed(keys, levels).groupBy("__tl_cell").agg(F.min(F.struct("doc_id", "__tl_hash")).alias("__tl_first"))
+    edges = edges.withColumn("__tl_before", F.coalesce(F.lag("__tl_cell").over(every), F.last("__tl_cell").over(every.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))))
+    met = _placed(docs, levels).join(F.broadcast(staged(edges, "next-firsts")), "__tl_cell")
     own = F.struct(F.col("__tl_cell").alias("cell"), F.lit(0).alias("guest"))
-    guest = F.when(F.col("doc_id").eqNullSafe(F.col("__tl_first")), F.struct(F.col("__tl_before").alias("cell"), F.lit(1).alias("guest")))
+    is_first = F.col("doc_id").eqNullSafe(F.col("__tl_first.doc_id")) & (F.col("__tl_hash") == F.col("__tl_first.__tl_hash"))
+    guest = F.when(is_first, F.struct(F.col("__tl_before").alias("cell"), F.lit(1).alias("guest")))
     dealt = met.withColumn("__tl_at", F.explode(F.filter(F.array(own, guest), lambda x: x.isNotNull()))).withColumn("__tl_cell", F.col("__tl_at.cell")).withColumn("__tl_guest", F.col("__tl_at.guest"))
-    order = Window.partitionBy("__tl_cell").orderBy("__tl_guest", F.col("doc_id").asc_nulls_first(), F.xxhash64("text"))
-    return dealt.withColumn("next", F.lead(F.struct("text", *carried)).over(order)).filter("__tl_guest = 0").select(*docs.columns, "next")
+    order = Window.partitionBy("__tl_cell").orderBy("__tl_guest", F.col("doc_id").asc_nulls_first(), "__tl_hash")
+    out = dealt.withColumn("next", F.lead(F.struct("text", *carried)).over(order)).filter("__tl_guest = 0")
+    return out.select(*[c for c in docs.columns if c != "__tl_hash"], "next")
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
