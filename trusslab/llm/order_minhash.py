@@ -18,6 +18,8 @@ BIN_BITS = 6
 DRAWS, AGAIN, MOST_HITS = 10, 8, 8
 #: Poisson(1) as bounds of a 32-bit number: how many bounds lie at or below it is the number of draws.
 POISSON = [round(2**32 * sum(math.exp(-1) / math.factorial(i) for i in range(n + 1))) for n in range(MOST_HITS)]
+#: Earlier k-mers that a repeated one is compared with before its run is looked at.
+LOOK_BACK = 8
 #: Rows a cell of the walk in order of doc_id aims at, the cells that many documents aim at, and the fewest parts of a cell that is cut.
 CELL_ROWS, MOST_CELLS, LEAST_PARTS = 256, 1 << 20, 16
 
@@ -78,22 +80,66 @@ def order_minhash(text: Column, k: int = K, bits: int = BIN_BITS) -> Column:
     return _let(F.transform(F.regexp_extract_all(text, F.lit(PIECE), F.lit(0)), lambda x: F.xxhash64(x)), marked)
 
 
-def _draws(m: Column, rounds: Column, bits: int) -> Column:
-    """array<struct<key, i>>, ascending: the arrivals of k-mers m[i] under all permutations in rounds 0, 1, ..., and one
-    with i = -1 before those of each permutation.
+def _marks(kmers: Column) -> Column:
+    """array<bigint>: a hash of each k-mer with the number of its earlier occurrences, in text order.
 
-    key: permutation in the upper bits, 16 bits of the round, the rest is time within the round. A k-mer arrives Poisson(1)
-    times a round, each time under a permutation drawn by hash; so its first arrivals under the 2**bits permutations are
-    independent of each other.
+    K-mers of a text are told apart by 44 bits to be numbered, 33 in texts of more than 2**20 pieces. Runs of equal ones are
+    numbered by a look at the seven before; a text with longer runs goes run by run, so the work grows with the text alone.
     """
-    at = 48 - bits
-    free = ~(65535 << at)
+    plain = F.transform(kmers, lambda h: F.xxhash64(h, F.lit(0)))
+    both = lambda pos, n: F.shiftleft(pos, 31).bitwiseOR(n)
+
+    def repeated(low: int) -> Column:
+        """position and number of occurrence of each k-mer, by position; positions take the `low` lower bits."""
+        at = lambda x: x.bitwiseAND(F.lit((1 << low) - 1))
+
+        def numbered(s: Column) -> Column:
+            differs = lambda x, j, back: F.coalesce(F.shiftright(F.get(s, j - back), low) != F.shiftright(x, low), F.lit(True))
+
+            def near(x: Column, j: Column) -> Column:
+                n = F.when(differs(x, j, 1), both(at(x), F.lit(0).cast("long")))
+                for back in range(2, LOOK_BACK + 1):
+                    n = n.when(differs(x, j, back), both(at(x), F.lit(back - 1).cast("long")))
+                return n.otherwise(F.lit(-1).cast("long"))
+
+            def run(starts: Column) -> Column:
+                def of_run(a: Column, q: Column) -> Column:
+                    end = F.coalesce(F.get(starts, q + 1), F.size(s)) - 1
+                    return F.transform(F.sequence(a, end), lambda j: both(at(s[j]), (j - a).cast("long")))
+
+                return F.sort_array(F.flatten(F.transform(starts, of_run)))
+
+            starts = F.filter(F.sequence(F.lit(0), F.size(s) - 1), lambda j: differs(s[j], j, 1))
+            return _let(F.sort_array(F.transform(s, near)), lambda n: F.when(n[0] >= 0, n).otherwise(_let(starts, run)))
+
+        packed = F.transform(kmers, lambda h, i: h.bitwiseAND(F.lit(-(1 << low))).bitwiseOR(i.cast("long")))
+        return _let(F.sort_array(packed), numbered)
+
+    numbers = F.when(F.size(kmers) <= 1 << 20, repeated(20)).otherwise(repeated(31))
+    told = _let(numbers, lambda n: F.transform(kmers, lambda h, i: F.xxhash64(h, n[i].bitwiseAND(F.lit((1 << 31) - 1)).cast("int"))))
+    return F.when(F.size(F.array_distinct(kmers)) == F.size(kmers), plain).otherwise(told)
+
+
+def _draws(m: Column, rounds: Column, bits: int, place: int, turn: int) -> Column:
+    """array<bigint>, ascending: the arrivals of k-mers m[i] under all permutations in rounds 0, 1, ..., and a mark before
+    those of each permutation.
+
+    From above: permutation, round (`turn` bits), time within the round, i + 1 (`place` bits; 0: a mark). A k-mer arrives
+    Poisson(1) times a round, each time under a permutation drawn by hash; so its first arrivals under the 2**bits
+    permutations are independent of each other.
+    """
+    permutation, time = -(1 << (64 - bits)), (1 << (64 - bits - turn)) - (1 << place)
 
     def of_round(r: Column) -> Column:
-        def arrivals(x: Column, i: Column) -> Column:
-            one = lambda c: F.struct(F.xxhash64(x["g"], r, F.lit(c)).bitwiseAND(F.lit(free)).bitwiseOR(F.shiftleft(r + 1, at)).alias("key"), i.alias("i"))
+        def arrivals(g: Column, i: Column) -> Column:
+            def one(c: int) -> Column:
+                def key(v: Column) -> Column:
+                    return v.bitwiseAND(F.lit(permutation)).bitwiseOR(F.shiftleft(v, 16 - turn).bitwiseAND(F.lit(time))).bitwiseOR(i + 1)
+
+                drawn = key(F.xxhash64(g, r, F.lit(c)))
+                return drawn.bitwiseOR(F.shiftleft(r, 64 - bits - turn)) if turn else drawn
 
-            u = F.xxhash64(x["g"], r).bitwiseAND(F.lit((1 << 32) - 1))
+            u = F.xxhash64(g, r).bitwiseAND(F.lit((1 << 32) - 1))
             n = F.when(u < POISSON[0], F.lit(None))
             for count, bound in enumerate(POISSON[1:], 1):
                 n = n.when(u < bound, F.array(*[one(c) for c in range(1, count + 1)]))
@@ -101,7 +147,7 @@ def _draws(m: Column, rounds: Column, bits: int) -> Column:
 
         return F.flatten(F.filter(F.transform(m, arrivals), lambda x: x.isNotNull()))
 
-    marks = F.transform(F.sequence(F.lit(-(1 << (bits - 1))), F.lit((1 << (bits - 1)) - 1)), lambda j: F.struct(F.shiftleft(j.cast("long"), 64 - bits).alias("key"), F.lit(-1).alias("i")))
+    marks = F.transform(F.sequence(F.lit(-(1 << (bits - 1))), F.lit((1 << (bits - 1)) - 1)), lambda j: F.shiftleft(j.cast("long"), 64 - bits))
     return F.sort_array(F.concat(marks, F.flatten(F.transform(F.sequence(F.lit(0).cast("long"), rounds - 1), of_round))))
 
 
@@ -115,41 +161,47 @@ def permuted_minhash(text: Column, k: int = K, bits: int = BIN_BITS) -> Column:
     k-mer has it under all permutations. Fewer than k pieces: one k-mer of all. Empty text: no entries.
     """
     permutations = 1 << bits
+    # from this size on one round is enough, so positions take the bits of the round
+    large = AGAIN * DRAWS * permutations
 
-    def pairs(m: Column, times: int) -> Column:
-        """one and two: the two least k-mers under each permutation, or null where too few have arrived."""
+    def pairs(m: Column, times: int, place: int, turn: int) -> Column:
+        """slot, one and two: the places of the two least k-mers under each permutation, -1 or null where too few have arrived."""
+        of = lambda x: (x.bitwiseAND(F.lit((1 << place) - 1)) - 1).cast("int")
 
         def found(s: Column) -> Column:
             def pair(starts: Column) -> Column:
                 def entry(a: Column, q: Column) -> Column:
-                    one = F.get(s, a + 1)["i"]
+                    one, next_one = of(F.get(s, a + 1)), of(F.get(s, a + 2))
                     end = F.coalesce(F.get(starts, q + 1), F.size(s))
-                    next_one = F.get(s, a + 2)["i"]
-                    two = F.when((a + 2 < end) & (next_one != one), next_one).otherwise(_let(one, lambda one: F.get(F.filter(F.slice(s, a + 2, end - a - 1), lambda y: y["i"] != one), F.lit(0))["i"]))
-                    return F.struct(q.alias("slot"), one.alias("one"), two.alias("two"))
+                    later = _let(one, lambda one: of(F.get(F.filter(F.slice(s, a + 2, end - a - 1), lambda y: of(y) != one), F.lit(0))))
+                    return F.struct(q.alias("slot"), one.alias("one"), F.when((a + 2 < end) & (next_one != one), next_one).otherwise(later).alias("two"))
 
                 return F.transform(starts, entry)
 
-            return _let(F.filter(F.sequence(F.lit(0), F.size(s) - 1), lambda j: s[j]["i"] < 0), pair)
+            free = F.lit((1 << (64 - bits)) - 1)
+            return _let(F.filter(F.sequence(F.lit(0), F.size(s) - 1), lambda j: s[j].bitwiseAND(free) == 0), pair)
 
-        return _let(_draws(m, F.ceil(F.lit(times * DRAWS * permutations) / F.size(m)), bits), found)
+        rounds = F.ceil(F.lit(times * DRAWS * permutations) / F.size(m))
+        return _let(_draws(m, rounds, bits, place, turn), found)
 
     def tuples(m: Column) -> Column:
         low = lambda h: h.bitwiseAND(F.lit(65535)).cast("int")
-        of = lambda i: m[i]["g"]
+        of = lambda i: F.get(m, i)
 
         def value(x: Column) -> Column:
-            both = F.when(m[x["one"]]["pos"] < m[x["two"]]["pos"], F.xxhash64(of(x["one"]), of(x["two"]))).otherwise(F.xxhash64(of(x["two"]), of(x["one"])))
+            both = F.xxhash64(of(F.least(x["one"], x["two"])), of(F.greatest(x["one"], x["two"])))
             return (x["slot"] * 65536 + low(F.when(x["two"].isNull(), F.xxhash64(of(x["one"]))).otherwise(both))).cast("int")
 
         whole = lambda p: F.forall(p, lambda x: (x["one"] >= 0) & x["two"].isNotNull())
-        sole = F.transform(F.sequence(F.lit(0), F.lit(permutations - 1)), lambda j: (j * 65536 + low(F.xxhash64(m[0]["g"]))).cast("int"))
-        many = _let(pairs(m, 1), lambda p: F.transform(F.when(whole(p), p).otherwise(pairs(m, AGAIN)), value))
-        return F.when(F.size(m) == 1, sole).otherwise(many)
+        sole = F.transform(F.sequence(F.lit(0), F.lit(permutations - 1)), lambda j: (j * 65536 + low(F.xxhash64(m[0]))).cast("int"))
+        small = {"place": large.bit_length(), "turn": (large // 2).bit_length()}
+        some = _let(pairs(m, 1, **small), lambda p: F.when(whole(p), p).otherwise(pairs(m, AGAIN, **small)))
+        found = F.when(F.size(m) < large, some).otherwise(pairs(m, 1, place=31, turn=0))
+        return F.when(F.size(m) == 1, sole).otherwise(F.transform(found, value))
 
     def marked(hashes: Column) -> Column:
         kmers = F.transform(F.sequence(F.lit(0), F.greatest(F.size(hashes) - k, F.lit(0))), lambda i: F.xxhash64(*[F.get(hashes, i + j) for j in range(k)]))
-        return F.when(F.size(hashes) == 0, F.array().cast("array<int>")).otherwise(_let(kmers, lambda x: _let(_numbered(x), tuples)))
+        return F.when(F.size(hashes) == 0, F.array().cast("array<int>")).otherwise(_let(kmers, lambda x: _let(_marks(x), tuples)))
 
     return _let(F.transform(F.regexp_extract_all(text, F.lit(PIECE), F.lit(0)), lambda x: F.xxhash64(x)), marked)
 
