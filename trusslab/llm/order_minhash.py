@@ -84,7 +84,7 @@ def _marks(kmers: Column) -> Column:
     """array<bigint>: a hash of each k-mer with the number of its earlier occurrences, in text order.
 
     K-mers of a text are told apart by 44 bits to be numbered, 33 in texts of more than 2**20 pieces. Runs of equal ones are
-    numbered by a look at the seven before; a text with longer runs goes run by run, so the work grows with the text alone.
+    numbered by a look at the LOOK_BACK before; a text with longer runs goes run by run, so the work grows with the text alone.
     """
     plain = F.transform(kmers, lambda h: F.xxhash64(h, F.lit(0)))
     both = lambda pos, n: F.shiftleft(pos, 31).bitwiseOR(n)
