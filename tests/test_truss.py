@@ -251,3 +251,16 @@ def test_dedupe_and_running_degree(spark, tmp_path):
     finally:
         spark.conf.set(key, old)
     assert sorted(seen) == [(7, 3), (8, 1)]
+
+
+def test_states_of_rounds_without_edges(spark):
+    from trusslab.queries.truss import states
+
+    none = Rounds()
+    k_truss(g.inline(spark, []), 4, rounds=none)
+    assert rows(states(none.table(spark))) == []
+    gone = Rounds()
+    k_truss(g.strip(spark, 5), 4, rounds=gone)
+    found = rows(states(gone.table(spark)))
+    assert [r[0] for r in found] == list(range(1, len(found) + 1)) and found[0][1] == 7 and found[-1][2] == 0
+    assert all(a[1] - a[2] == b[1] for a, b in zip(found, found[1:])) and found[-1][1] > 0
