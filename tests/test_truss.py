@@ -264,3 +264,10 @@ def test_states_of_rounds_without_edges(spark):
     found = rows(states(gone.table(spark)))
     assert [r[0] for r in found] == list(range(1, len(found) + 1)) and found[0][1] == 7 and found[-1][2] == 0
     assert all(a[1] - a[2] == b[1] for a, b in zip(found, found[1:])) and found[-1][1] > 0
+
+
+def test_running_removed_without_edges(spark, monkeypatch):
+    from trusslab.queries import operators, truss
+
+    monkeypatch.setitem(truss.GRAPHS, "cosupp", lambda spark, sf_dir: g.inline(spark, []))
+    assert operators.op_win_running_removed(spark, "").collect() == []
