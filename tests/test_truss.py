@@ -271,3 +271,9 @@ def test_running_removed_without_edges(spark, monkeypatch):
 
     monkeypatch.setitem(truss.GRAPHS, "cosupp", lambda spark, sf_dir: g.inline(spark, []))
     assert operators.op_win_running_removed(spark, "").collect() == []
+
+
+def test_round_map_without_rounds(spark):
+    from trusslab.operators import graph_ops
+
+    assert rows(graph_ops.round_map(Rounds().table(spark))) == [(None, None)]
