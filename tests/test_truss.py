@@ -277,3 +277,14 @@ def test_round_map_without_rounds(spark):
     from trusslab.operators import graph_ops
 
     assert rows(graph_ops.round_map(Rounds().table(spark))) == [(None, None)]
+
+
+def test_pivot_of_rounds_has_the_columns_of_its_sql(spark, monkeypatch):
+    from trusslab.queries import operators, truss
+
+    for pairs, n in (([], [None] * 8), ([(i, i + s) for i in range(24) for s in (1, 2) if i + s < 24], None)):
+        monkeypatch.setitem(truss.GRAPHS, "cosupp", lambda spark, sf_dir, pairs=pairs: g.inline(spark, pairs))
+        found = operators.op_agg_pivot_rounds(spark, "")
+        assert found.columns == [f"round_{i}" for i in range(1, 9)]
+        got = [tuple(r) for r in found.collect()]
+        assert len(got) == 1 and (n is None or list(got[0]) == n)
