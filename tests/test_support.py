@@ -3,6 +3,7 @@
 import itertools
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -124,3 +125,35 @@ def test_any_ids(spark):
     big = [(-5, 0), (0, 1 << 40), (-5, 1 << 40), (1 << 40, (1 << 40) + 1)]
     assert rows(row_credit.support_row_credit(g.inline(spark, big))) == brute(big)
     assert rows(row_credit.support_row_credit(g.inline(spark, big), "max")) == brute(big)
+
+
+@pytest.mark.parametrize("ends", [7, 40, 10_000])
+@pytest.mark.parametrize("way", ["_by_bits", "_by_lists", None])
+def test_stripes_agree(spark, random_graph, ends, way, monkeypatch):
+    from trusslab.support import striped
+
+    if way is not None:
+        u, v = np.array([p for p, _ in random_graph[0]]), np.array([q for _, q in random_graph[0]])
+        monkeypatch.setattr(striped, "BYTE_NS", 0 if way == "_by_bits" else 1e9)
+        monkeypatch.setattr(striped, "BITMAP", 64)
+        monkeypatch.setattr(striped, "STEP", 64)
+        both = (np.concatenate([u, v]), np.concatenate([v, u]))
+        assert sorted(zip(u, v, striped.common(u, v, both, both))) == brute(random_graph[0])
+        return
+    pairs, e = random_graph
+    assert rows(striped.support_striped(e, ends)) == brute(pairs)
+    assert rows(striped.support_striped(e, ends, parts=True)) == rows(row_credit.support_parts(e))
+
+
+def test_stripes_with_a_hub_and_great_ids(spark):
+    from trusslab.support import striped
+
+    pairs = [(-5, b) for b in range(30)] + [(b, b + 1) for b in range(29)] + [(3, 1 << 50)]
+    assert rows(striped.support_striped(g.inline(spark, pairs), 10)) == brute(pairs)
+    assert rows(striped.support_striped(g.inline(spark, []))) == []
+
+
+def test_striped_support_has_no_wedge_shuffle(spark, random_graph):
+    from trusslab.support import striped
+
+    assert "Exchange" not in striped.support_striped(random_graph[1], 40)._jdf.queryExecution().executedPlan().toString()
