@@ -288,3 +288,36 @@ def test_pivot_of_rounds_has_the_columns_of_its_sql(spark, monkeypatch):
         assert found.columns == [f"round_{i}" for i in range(1, 9)]
         got = [tuple(r) for r in found.collect()]
         assert len(got) == 1 and (n is None or list(got[0]) == n)
+
+
+@pytest.mark.parametrize("options", [{}, {"schedule": "frontier"}, {"schedule": "frontier", "kernel": "striped"}])
+def test_rounds_leave_only_the_truss(spark, tmp_path, options, monkeypatch):
+    from trusslab.plans import staging
+
+    monkeypatch.setattr(staging, "shared_dir", lambda spark: f"file://{tmp_path}")
+    pairs = [(i, i + s) for i in range(12) for s in (1, 2)] + [(a, b) for a in range(100, 106) for b in range(a + 1, 106)]
+    rounds = Rounds()
+    assert rows(k_truss(g.inline(spark, pairs), 4, rounds=rounds, **options)) == truth(pairs, 4)
+    assert len(rounds.rows) > 2
+    assert sorted({p.relative_to(tmp_path).parts[1].split("-")[0] for p in tmp_path.rglob("*.parquet")}) == ["peel", "truss"]
+    assert len([p for p in (tmp_path / "trusslab").iterdir() if p.name.startswith("peel")]) == 1
+
+
+def test_planner_takes_stripes_for_wedges(spark):
+    assert choose_kernel(graph_stats(g.complete(spark, 30))) == "striped"
+
+
+def test_pairs_around_members_are_all_their_edges(spark):
+    from trusslab.graph.from_tables import pairs_around, shared_pairs
+
+    seen = spark.createDataFrame([(b, m) for b, m in [(1, 1), (1, 2), (1, 3), (2, 2), (2, 4), (3, 3), (3, 4), (1, 1), (4, None), (4, 2)]], "b long, u long")
+    whole = [r for r in rows(shared_pairs(seen, ["b"], "u")) if 2 in r or 1 in r]
+    assert rows(pairs_around(seen, ["b"], "u", [1, 2])) == whole and len(whole) == 4
+
+
+def test_run_summaries_read_a_table(spark):
+    from trusslab.queries import registry
+
+    for name in ("best_of_options", "metps_summary", "op_udaf_geo_mean", "scaling_summary", "speedup_summary", "trend_summary"):
+        assert [f for f in registry.queries()[name](spark, "/root/testdata/sf0.001").inputFiles() if "events" in f]
+        assert "FROM events" in registry.oracle_sql()[name]
