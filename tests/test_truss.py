@@ -321,3 +321,62 @@ def test_run_summaries_read_a_table(spark):
     for name in ("best_of_options", "metps_summary", "op_udaf_geo_mean", "scaling_summary", "speedup_summary", "trend_summary"):
         assert [f for f in registry.queries()[name](spark, "/root/testdata/sf0.001").inputFiles() if "events" in f]
         assert "FROM events" in registry.oracle_sql()[name]
+
+
+def _baskets(seed, members, n):
+    pick = random.Random(seed)
+    found = [(f"b{pick.randrange(n)}", pick.randrange(members) * 3 - 20) for _ in range(6 * members)]
+    return found, {(a, b) for k, a in found for j, b in found if k == j and a < b}
+
+
+@pytest.mark.parametrize("look", [1e-9, 60, 1e9])
+def test_basket_blocks_by_bits_and_lists(monkeypatch, look):
+    import numpy as np
+    import pyarrow as pa
+    from trusslab.graph import basket_blocks as blocks
+
+    monkeypatch.setattr(blocks, "LOOK_NS", look)
+    monkeypatch.setattr(blocks, "BITMAP", 400)  # several pieces
+    monkeypatch.setattr(blocks, "STEP", 400)
+    (one, pairs), (two, _) = _baskets(5, 90, 40), _baskets(6, 90, 60)
+    tables = [[pa.table({"k": pa.array([k for k, m in x if ok(m)], pa.string()), "m": pa.array([m for k, m in x if ok(m)], pa.int64())}) for x in (one, two)] for ok in (lambda m: m < 100, lambda m: m >= 100)]
+    us, vs = (np.unique(np.concatenate([t["m"].to_numpy() for t in side])) for side in tables)
+    got = set()
+    for users, low, held in blocks.met([blocks.Side(a, b, us, vs) for a, b in zip(*tables)], us, vs):
+        h = held[0]
+        u, v = np.nonzero(np.unpackbits(h.view(np.uint8), axis=1, bitorder="little")) if h.ndim == 2 else np.divmod(h, len(vs))
+        new = set(zip(us[users[u]].tolist(), vs[v + low].tolist()))
+        assert not got & new
+        got |= new
+    assert got == {(a, b) for a, b in pairs if a < 100 <= b}
+
+
+def test_degree_range_writes_no_edges(spark, monkeypatch):
+    """No table of pairs is staged, and stripes of a few rows give what one stripe gives."""
+    from trusslab.graph import basket_blocks, from_tables
+    from trusslab.queries import operators
+
+    found, pairs = _baskets(5, 110, 14)
+    frame = spark.createDataFrame([*found, (None, 4), ("b0", None)], "k string, m long")
+    degree = {v: sum(v in pair for pair in pairs) for pair in pairs for v in pair}
+    for size in (150, 10_000):
+        assert rows(basket_blocks.basket_degrees(frame, size)) == sorted(degree.items())
+    assert rows(basket_blocks.basket_degrees(frame.filter("k = 'none'"))) == []
+    called = []
+    monkeypatch.setattr(from_tables, "shared_pairs", lambda *a, **b: called.append(a))
+    monkeypatch.setattr(operators, "baskets_10min", lambda spark, sf_dir: frame)
+    kept = sorted((a, b) for a, b in pairs if 90 <= degree[a] <= 100 and 90 <= degree[b] <= 100)
+    assert kept and rows(operators.op_degree_range(spark, "")) == kept and not called
+
+
+def test_set_sizes_write_no_edges(spark):
+    from trusslab.graph import basket_blocks
+    from trusslab.operators import graph_ops
+
+    (one, a), (two, b) = _baskets(5, 70, 40), _baskets(6, 90, 60)
+    frames = [spark.createDataFrame(x, "k string, m long") for x in (one, two)]
+    for size in (150, 10_000):
+        found = dict(rows(graph_ops.set_ops_of(basket_blocks.basket_set_sizes(*frames, size))))
+        assert found == {"union": len(a | b), "intersect": len(a & b), "a_minus_b": len(a - b), "b_minus_a": len(b - a)}
+    none = frames[0].filter("k = 'none'")
+    assert dict(rows(graph_ops.set_ops_of(basket_blocks.basket_set_sizes(none, none)))) == {"union": 0, "intersect": 0, "a_minus_b": 0, "b_minus_a": 0}
