@@ -157,3 +157,16 @@ def test_striped_support_has_no_wedge_shuffle(spark, random_graph):
     from trusslab.support import striped
 
     assert "Exchange" not in striped.support_striped(random_graph[1], 40)._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("ends", [40, 1_000_000])
+def test_combined_messages_shuffle_no_lists(spark, random_graph, ends):
+    """The lists of neighbours are read by block, so the plan of the counts has no exchange."""
+    from trusslab.support import striped
+
+    pairs, e = random_graph
+    found = striped.support_messages(e, ends)
+    assert rows(found) == brute(pairs)
+    assert "Exchange" not in found._jdf.queryExecution().executedPlan().toString()
+    plan = KERNELS["vertex_messages"](e)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
