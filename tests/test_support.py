@@ -170,3 +170,38 @@ def test_combined_messages_shuffle_no_lists(spark, random_graph, ends):
     assert "Exchange" not in found._jdf.queryExecution().executedPlan().toString()
     plan = KERNELS["vertex_messages"](e)._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan
+
+
+@pytest.mark.parametrize("ends", [7, 40, 10_000])
+def test_triangles_by_stripes(spark, random_graph, ends):
+    from trusslab.support import striped
+
+    pairs, e = random_graph
+    found = striped.triangles_striped(e, ends)
+    assert rows(found) == rows(row_credit.triangles(e))
+    assert "Exchange" not in found._jdf.queryExecution().executedPlan().toString()
+    near = striped.triangles_striped(e, ends, bounds=[4, 5, 11])
+    assert rows(near) == rows(row_credit.triangles(e))
+    assert rows(striped.triangles_striped(g.inline(spark, []))) == []
+
+
+@pytest.mark.parametrize("way", ["_listed_by_bits", "_listed_by_lists"])
+def test_listed_columns(random_graph, way, monkeypatch):
+    from trusslab.support import striped
+
+    u, v = np.array([p for p, _ in random_graph[0]]), np.array([q for _, q in random_graph[0]])
+    monkeypatch.setattr(striped, "BYTE_NS", 0 if way == "_listed_by_bits" else 1e9)
+    for name, value in (("BITMAP", 64), ("STEP", 64), ("LISTED", 64)):
+        monkeypatch.setattr(striped, name, value)
+    both = (np.concatenate([u, v]), np.concatenate([v, u]))
+    found = [(int(u[p]), int(v[p]), int(c)) for pair, column in striped.common_columns(u, v, both, both, np.unique(both[1])) for p, c in zip(pair, column)]
+    near = {x: {b if a == x else a for a, b in random_graph[0] if x in (a, b)} for x in range(18)}
+    assert sorted(found) == sorted((a, b, c) for a, b in random_graph[0] for c in near[a] & near[b])
+
+
+def test_triangles_doc_shuffles_no_wedges(spark):
+    import __spark_entry__
+
+    found = __spark_entry__.queries()["triangles_doc"](spark, "/root/testdata/sf0.001")
+    assert found.count() == 563 and found.columns == ["a", "b", "c"]
+    assert "Exchange" not in found._jdf.queryExecution().executedPlan().toString()
